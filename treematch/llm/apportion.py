@@ -156,7 +156,7 @@ def _quotas(held: list, goal: np.ndarray, block: int, max_epochs: int) -> np.nda
 
 def apply_mix(docs: DataFrame, **options) -> DataFrame:
     """``docs`` as the mix takes them: whole copies as rows of their own, arcs as rows cut at word
-    bounds. A row that repeats an id takes the sum that rows of its id take, in equal parts by place."""
+    bounds (its words joined by single spaces). Rows that repeat an id and a size are taken alike, as the most taken of them."""
     taken = mix(docs, **options).groupBy("doc_id", "size").agg(
         F.max("copies").alias("__tm_copies"), F.max("arcs").alias("__tm_arcs")
     )

@@ -9,7 +9,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import apportion, content_sort, slot_table
+from treematch.llm import addressable, apportion, content_sort, context_mixing, discriminant, fertility, packing, secrets, slot_table, vantage
+from treematch.llm.common import id_bucket
+from treematch.llm.encoding import vocabulary
 
 SHARD_NAMES = tuple(f"shard-{k:03d}" for k in range(slot_table.SHARDS))
 
@@ -18,6 +20,15 @@ def _docs(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet").select(*(columns or "*"))
 
 
+def op1_token_efficiency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(_docs(spark, sf_dir, "doc_id", "text"), vocabulary("byte_bpe_50k.tiktoken"))
+
+
+def op2_quadratic_discriminant(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality")
+    return discriminant.score(_docs(spark, sf_dir, "doc_id", "text"), labels, id_bucket(F.col("doc_id"), 5) == 0)
+
+
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apportion.mix(_docs(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -30,8 +41,35 @@ def op5_content_sort(spark: SparkSession, sf_dir: str) -> DataFrame:
     return content_sort.mark_duplicates(_docs(spark, sf_dir, "doc_id", "text"))
 
 
+def op6_addressable_codes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return addressable.round_trip(_docs(spark, sf_dir, "doc_id", "text"), vocabulary("word_bpe_49k.json"))
+
+
+def op7_tokeniser_fertility(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fertility.judge(_docs(spark, sf_dir, "doc_id", "text", "lang"), vocabulary("piece_bpe_32k.model"))
+
+
+def op8_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return context_mixing.score(_docs(spark, sf_dir, "doc_id", "text"), id_bucket(F.col("doc_id"), 7) == 2)
+
+
+def op9_vantage_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    linked = vantage.cluster(_docs(spark, sf_dir, "doc_id", "text"))
+    return linked.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+def op10_bin_completion(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_docs(spark, sf_dir, "doc_id", "text"), vocabulary("byte_bpe_50k.json"))
+
+
+_QUERIES = (
+    op1_token_efficiency, op2_quadratic_discriminant, op3_source_mix, op4_slot_table, op5_content_sort, op6_addressable_codes,
+    op7_tokeniser_fertility, op8_context_mixing, op9_vantage_simhash, op10_bin_completion,
+)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_source_mix, op4_slot_table, op5_content_sort)}
+    return {f.__name__: f for f in _QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
