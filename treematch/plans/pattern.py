@@ -116,9 +116,15 @@ class Pattern:
         return Pattern(replace(core, axis=DESCENDANT, optional=False), text=self.text)
 
     def top_branch(self) -> Node:
-        """The first node from the root with more than one branch, or the leaf of a path."""
+        """The first node from the root with more than one branch, or the leaf of a path. An optional edge ends the way, and so does a
+        child that leads to a group: its list belongs to one element above."""
         n = self.root
-        while len(n.children) == 1:
+        while len(n.children) == 1 and not n.children[0].optional:
+            first = n.children[0]
+            while first.role == NONE and sum(c.returns for c in first.children) == 1:
+                first = next(c for c in first.children if c.returns)
+            if first.role == GROUP:
+                break
             n = n.children[0]
         return n
 
