@@ -54,20 +54,47 @@ def words_of(text: str | None) -> list[str]:
     return WORD_RE.findall(text) if text else []
 
 
+def byte_words(text: str | None) -> list[bytes]:
+    """The words in UTF-8, A-Z lower-cased. Bytes split at the same six characters and lower-case only A-Z."""
+    return text.encode("utf-8", "surrogatepass").lower().split() if text else []
+
+
 def id_bucket(doc_id: Column, modulus: int) -> Column:
     """crc32 of the id's text, modulo; a null id counts as the empty text (bucket 0)."""
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % F.lit(modulus)
 
 
+def slices(batches, step: int = 512):
+    """Arrow batches in pieces of ``step`` rows, so that few texts are Python objects at a time."""
+    for batch in batches:
+        for a in range(0, batch.num_rows, step):
+            yield batch.slice(a, step)
+
+
 class Memo(dict):
-    """A dict that computes what it lacks and starts afresh beyond ``limit`` entries."""
+    """A dict that computes what it lacks. It has two generations of ``limit`` entries: what is used again moves to the young one, the
+    old one is dropped when the young one is full; so memory is bounded and frequent keys stay."""
 
-    def __init__(self, compute, limit: int = 400_000):
+    def __init__(self, compute, limit: int = 150_000, compute_many=None):
         super().__init__()
-        self._compute, self._limit = compute, limit
+        self._compute, self._limit, self._many, self._old = compute, limit, compute_many, {}
 
     def __missing__(self, key):
+        value = self._old.get(key)
+        if value is None:
+            value = self._compute(key)
+        self.put(key, value)
+        return value
+
+    def put(self, key, value) -> None:
         if len(self) >= self._limit:
+            self._old = dict(self)
             self.clear()
-        value = self[key] = self._compute(key)
-        return value
+        self[key] = value
+
+    def prepare(self, keys) -> None:
+        """Computes all new ones among ``keys`` in one call."""
+        new = [k for k in set(keys) if k not in self and k not in self._old]
+        if len(new) > 1:
+            for key, value in zip(new, self._many(new), strict=True):
+                self.put(key, value)

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import ASCII_LOWER, materialize, words_of
+from treematch.llm.common import byte_words, materialize, slices
 
 SHINGLE = 4
 RADIUS = 4
@@ -45,10 +45,10 @@ _ALL = ~np.uint64(0)
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     from xxhash import xxh64_intdigest as digest
 
-    words = words_of(text.translate(ASCII_LOWER) if text else text)
+    words = byte_words(text)
     if not words:
         return 0
-    data = " ".join(words).encode("utf-8", "surrogatepass")
+    data = b" ".join(words)
     if len(words) <= shingle:
         hashes = [digest(data, SEED)]
     else:
@@ -66,7 +66,7 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     """doc_id and fp (the 64 bits as a signed long)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             fp = np.array([fingerprint(t, shingle) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], ["doc_id", "fp"])
 
