@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from treematch.llm.common import shared_dir
+from treematch.llm.common import shared_dir, slices
 from treematch.llm.encoding import word_encoder
 
 STEP = 512
@@ -108,7 +108,7 @@ def _encode_partition(path: str, end_id: int, block_tokens: int):
             kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(row, kinds, strict=True)], ["part", "seq", "n_docs", "n_tokens", "doc_ids", "block"])
 
-        for batch in batches:
+        for batch in slices(batches):
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = encode(text) + tail
                 doc_ids.append(doc_id)

@@ -70,9 +70,7 @@ def mark_duplicates(docs: DataFrame) -> DataFrame:
 def drop_duplicates(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay, all columns kept. A first pass without texts settles which
     (text, salt) lines lose against another salt; they are few, and the second pass drops them."""
-    from treematch.llm.common import materialize as write
-
-    lines = write(_runs(docs, []).where("__tm_rn = 1").select("__tm_sha", "__tm_salt", "__tm_top", "__tm_n", "__tm_rn"), "content-lines")
+    lines = materialize(_runs(docs, []).where("__tm_rn = 1").select("__tm_sha", "__tm_salt", "__tm_top", "__tm_n", "__tm_rn"), "content-lines")
     losers = _groups(lines).where("__tm_salt <> __tm_gsalt").select("__tm_sha", "__tm_salt")
     first = _runs(docs, docs.columns).where("__tm_rn = 1")
     return first.join(losers, ["__tm_sha", "__tm_salt"], "left_anti").select(*docs.columns)

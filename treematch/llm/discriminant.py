@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import materialize, words_of
+from treematch.llm.common import materialize, slices, words_of
 
 THRESHOLD = 0.3
 SHRINK_CLASS = 0.5
@@ -63,7 +63,7 @@ _SCHEMA = "doc_id long, held_out boolean, x array<double>"
 
 
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         x = pa.array([statistics(t) for t in batch.column(2).to_pylist()], pa.list_(pa.float64()))
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), x], ["doc_id", "held_out", "x"])
 

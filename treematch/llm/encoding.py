@@ -1,8 +1,9 @@
-"""Token ids of whole texts with public vocabularies, remembered unit by unit.
+"""Token ids of whole texts with public vocabularies, remembered piece by piece.
 
-A text is cut where both vocabularies' own splitting rules always cut (a space that follows a non-space and precedes
-one, or a run of white space); ids of a unit don't depend on what stands around it, so joining the units' ids gives the
-ids of the whole text. Ids travel as little-endian unsigned 32-bit integers in bytes."""
+The vocabularies cut a text by a fixed rule and merge inside the pieces only, so the pieces' ids, joined, are the text's ids.
+Texts of ASCII and Latin letters are cut here by the same rule over those characters, and a piece that isn't
+remembered goes to the tokenizer's own model. Any other text is cut at white space only, where the rules always cut, and its units go
+through the whole tokenizer. Ids travel as little-endian unsigned 32-bit integers in bytes."""
 
 from __future__ import annotations
 
@@ -14,9 +15,24 @@ import numpy as np
 
 from treematch.llm.common import Memo
 
-# White space of the vocabularies' splitting rules (Unicode White_Space), stated since Python's \s differs.
-_SPACE = "\t-\r \x85\xa0  -     　"
-_BYTE_UNITS = re.compile(rf" ?[^{_SPACE}]+|[{_SPACE}]+(?![^{_SPACE}])|[{_SPACE}]+")
+# White space of the splitting rules (Unicode White_Space, which differs from Python's), the contractions they cut off,
+# and the letters outside ASCII that are cut here.
+_SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+_SHORT = "'s|'t|'re|'ve|'m|'ll|'d"
+_LATIN = "À-ÖØ-öø-ÿ"
+_LOWER_LATIN = "ß-öø-ÿ"
+
+_SIMPLE = re.compile(rf"[\x00-\x7f{_LATIN}]*")
+_UNITS = re.compile(rf" ?[^{_SPACE}]+|[{_SPACE}]+(?![^{_SPACE}])|[{_SPACE}]+")
+_BYTE_PIECES = re.compile(rf"{_SHORT}| ?[A-Za-z{_LATIN}]+| ?[0-9]+| ?[^\t-\r A-Za-z0-9{_LATIN}]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
+_WORD_PIECES = re.compile(rf"{_SHORT}|[a-z{_LOWER_LATIN}]+|[0-9]|[^\t-\r a-z0-9{_LOWER_LATIN}]+")
+
+
+def _byte_letters() -> list[str]:
+    """The printable letter that stands for each byte: printable bytes stand for themselves, the others follow from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = iter(range(256, 512))
+    return [chr(b) if b in set(plain) else chr(next(others)) for b in range(256)]
 
 
 def _load(path: str):
@@ -28,20 +44,45 @@ def _load(path: str):
     return tokenizer
 
 
-def _unit_encoder(tokenizer) -> Memo:
-    return Memo(lambda unit: np.array(tokenizer.encode(unit, add_special_tokens=False).ids, "<u4").tobytes())
+class _Pieces:
+    def __init__(self, path: str):
+        tokenizer = _load(path)
+        model, letters = tokenizer.model, _byte_letters()
+
+        def of_piece(piece: str) -> bytes:
+            spelled = piece if piece.isascii() and piece.isalnum() else "".join(letters[b] for b in piece.encode())
+            return np.array([t.id for t in model.tokenize(spelled)], "<u4").tobytes()
+
+        self.pieces = Memo(of_piece, 150_000).__getitem__
+        self.units = Memo(lambda unit: np.array(tokenizer.encode(unit, add_special_tokens=False).ids, "<u4").tobytes(), 20_000).__getitem__
 
 
 def word_encoder(path: str) -> Callable[[str | None], bytes]:
-    """For vocabularies that drop white space and never join across it."""
-    memo = _unit_encoder(_load(path))
-    return lambda text: b"".join(map(memo.__getitem__, text.split(" "))) if text else b""
+    """For lower-casing vocabularies that drop white space."""
+    memo = _Pieces(path)
+
+    def encode(text: str | None) -> bytes:
+        if not text:
+            return b""
+        if _SIMPLE.fullmatch(text):
+            return b"".join(map(memo.pieces, _WORD_PIECES.findall(text.lower())))
+        return b"".join(map(memo.units, text.split(" ")))
+
+    return encode
 
 
 def byte_encoder(path: str) -> Callable[[str | None], bytes]:
     """For byte-level vocabularies, where one space belongs to the word that follows."""
-    memo = _unit_encoder(_load(path))
-    return lambda text: b"".join(map(memo.__getitem__, _BYTE_UNITS.findall(text))) if text else b""
+    memo = _Pieces(path)
+
+    def encode(text: str | None) -> bytes:
+        if not text:
+            return b""
+        if _SIMPLE.fullmatch(text):
+            return b"".join(map(memo.pieces, _BYTE_PIECES.findall(text)))
+        return b"".join(map(memo.units, _UNITS.findall(text)))
+
+    return encode
 
 
 def vocabulary(name: str) -> str:

@@ -22,11 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import Memo, materialize, words_of
+from treematch.llm.common import Memo, materialize, slices, words_of
 
 SYMBOLS = "#*$%&|<>"
 WINDOW = 8
 LEAST = 50
+BROADCAST_LINES = 10_000
 DEVIATIONS = 8.0
 SHORT = 200.0  # tokens below which entropy counts for less
 PIECES = 32_000
@@ -97,13 +98,14 @@ def _measure(model_path: str):
 
         model = SentencePieceProcessor(model_file=model_path)
         is_byte = np.array([model.is_byte(k) for k in range(model.get_piece_size())])
-        memo = Memo(lambda w: np.array(model.encode(w), np.uint16).tobytes())
-        for batch in batches:
+        memo = Memo(lambda w: np.array(model.encode(w), np.uint16).tobytes(), compute_many=lambda ws: [np.array(x, np.uint16).tobytes() for x in model.encode(ws, num_threads=1)])
+        for batch in slices(batches):
             out: list[list] = [[] for _ in range(11)]
             for doc_id, text, lang in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 text = text or ""
                 words = words_of(text)
                 chars = sum(map(len, words))
+                memo.prepare(words)
                 tokens = np.frombuffer(b"".join(map(memo.__getitem__, words)), np.uint16)
                 n = len(tokens)
                 counts = np.bincount(tokens) if n else np.zeros(0, int)
@@ -138,10 +140,15 @@ def _bands(sound: DataFrame, keys: list[str]) -> DataFrame:
     )
 
     def fixed(df: DataFrame) -> DataFrame:
-        return spark.createDataFrame(df.collect(), df.schema)
+        lines = df.collect()
+        out = spark.createDataFrame(lines, df.schema)
+        return F.broadcast(out) if len(lines) <= BROADCAST_LINES else out  # some 100 bytes a line
 
     def with_fit(lines: DataFrame) -> DataFrame:
-        return sound.join(lines, keys) if keys else sound.join(F.broadcast(lines))
+        if keys:
+            return sound.join(lines, keys)
+        one = lines.first()  # a single line over all
+        return sound.withColumns({c: F.lit(one[c]) for c in lines.columns}) if one else sound.limit(0).withColumns({c: F.lit(0.0) for c in lines.columns})
 
     def shift(c):
         return {"c": (F.col("chars_per_token") - F.col("mid_c")) * F.sqrt("n_tokens"), "f": (F.col("fallback_share") - F.col("mid_f")) * F.sqrt("n_tokens"), "h": _residual()}[c]

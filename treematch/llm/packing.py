@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import materialize
+from treematch.llm.common import materialize, slices
 from treematch.llm.encoding import byte_encoder
 
 ROOM = 2048
@@ -168,7 +168,7 @@ def pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, room: int = ROOM) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, tail = byte_encoder(tokenizer), np.array([end_id], "<u4").tobytes()
-        for batch in batches:
+        for batch in slices(batches):
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = encode(text) + tail

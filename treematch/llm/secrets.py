@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import Memo
+from treematch.llm.common import Memo, slices
 
 RATIO = 2.0
 LEAST = 20
@@ -90,7 +90,7 @@ def scan(docs: DataFrame, vocabulary: str, ratio: float = RATIO) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         find = scanner(vocabulary, ratio)
-        for batch in batches:
+        for batch in slices(batches):
             out: list[list] = [[] for _ in range(7)]
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 base, added = find(text or "")
