@@ -87,6 +87,19 @@ class Carrier:
     engine: str = "window"
 
 
+_STORED: dict[tuple[str, str, str], DataFrame] = {}
+
+
+def stored(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The carrier as a table in the shared folder, built once per application and input: queries match, they don't parse again."""
+    from treematch.functions.tables import materialize
+
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _STORED:
+        _STORED[key] = materialize(CARRIERS[name].build(spark, sf_dir), f"nodes-{name}")
+    return _STORED[key]
+
+
 def _read(name: str):
     return lambda spark, sf: spark.read.parquet(f"{sf}/{name}.parquet")
 

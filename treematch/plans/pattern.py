@@ -216,6 +216,7 @@ def from_clauses(for_: str, where: tuple[str, ...] = (), let: tuple[str, ...] =
         return replace(n, name=base_name if k == 1 else f"{base_name}{k}", children=tuple(map(fresh, n.children)))
 
     def branch(text: str, role: str) -> Node:
+        text = text.removeprefix(".")
         b = parse_path(text if text.startswith("/") else f"/{text}")
 
         def last(n: Node) -> Node:

@@ -87,7 +87,7 @@ def site_hub(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     def rows(df, node, label, level, ancestors):
         return df.select(
-            F.lit(0).cast("long").alias("doc_id"), node.cast("long").alias("node_id"), F.coalesce(F.element_at(ancestors, -1), F.lit(0)).cast("long").alias("parent_id"),
+            F.lit(0).cast("long").alias("doc_id"), node.cast("long").alias("node_id"), F.coalesce(F.try_element_at(ancestors, F.lit(-1)), F.lit(0)).cast("long").alias("parent_id"),
             F.lit(label).alias("label"), F.lit(level).alias("level"), ancestors.alias("ancestors"),
         )
 
@@ -122,7 +122,7 @@ def from_parents(rows: DataFrame, max_rounds: int = 40) -> DataFrame:
         if lists.where("not done").isEmpty():
             return lists.withColumn("level", F.size("ancestors") + 1).drop("done")
         above = lists.select(F.col("doc_id").alias("__d"), F.col("node_id").alias("__n"), F.col("ancestors").alias("__a"), F.col("done").alias("__done"))
-        joined = lists.join(above, (F.col("doc_id") == F.col("__d")) & (F.element_at("ancestors", 1) == F.col("__n")) & ~F.col("done"), "left")
+        joined = lists.join(above, (F.col("doc_id") == F.col("__d")) & (F.get("ancestors", F.lit(0)) == F.col("__n")) & ~F.col("done"), "left")
         lists = materialize(
             joined.select(*rows.columns, F.concat(F.coalesce("__a", F.array().cast("array<long>")), "ancestors").alias("ancestors"), (F.col("done") | F.coalesce("__done", F.lit(False)) | F.col("__n").isNull()).alias("done")),
             "ancestors",
