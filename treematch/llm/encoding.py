@@ -9,7 +9,10 @@ from __future__ import annotations
 
 import os
 import re
+import sys
+from array import array
 from collections.abc import Callable
+from functools import lru_cache
 
 import numpy as np
 
@@ -49,17 +52,26 @@ class _Pieces:
         tokenizer = _load(path)
         model, letters = tokenizer.model, _byte_letters()
 
+        if sys.byteorder != "little" or array("I").itemsize != 4:
+            raise RuntimeError("ids are kept as little-endian integers of four bytes")
+
         def of_piece(piece: str) -> bytes:
             spelled = piece if piece.isascii() and piece.isalnum() else "".join(letters[b] for b in piece.encode())
-            return np.array([t.id for t in model.tokenize(spelled)], "<u4").tobytes()
+            return array("I", [t.id for t in model.tokenize(spelled)]).tobytes()
 
-        self.pieces = Memo(of_piece, 150_000).__getitem__
+        self.pieces = Memo(of_piece, 200_000).__getitem__
         self.units = Memo(lambda unit: np.array(tokenizer.encode(unit, add_special_tokens=False).ids, "<u4").tobytes(), 20_000).__getitem__
 
 
+@lru_cache(maxsize=2)
+def _pieces(path: str) -> _Pieces:
+    """One per worker process, so that its tasks share what is remembered."""
+    return _Pieces(path)
+
+
 def word_encoder(path: str) -> Callable[[str | None], bytes]:
     """For lower-casing vocabularies that drop white space."""
-    memo = _Pieces(path)
+    memo = _pieces(path)
 
     def encode(text: str | None) -> bytes:
         if not text:
@@ -73,7 +85,7 @@ def word_encoder(path: str) -> Callable[[str | None], bytes]:
 
 def byte_encoder(path: str) -> Callable[[str | None], bytes]:
     """For byte-level vocabularies, where one space belongs to the word that follows."""
-    memo = _Pieces(path)
+    memo = _pieces(path)
 
     def encode(text: str | None) -> bytes:
         if not text:

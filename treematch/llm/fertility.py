@@ -16,6 +16,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -92,13 +93,19 @@ def script_of(text: str) -> str:
 _COUNTS = "doc_id long, lang string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_tokens long, chars_per_token double, fallback_share double, entropy_share double"
 
 
+@lru_cache(maxsize=2)
+def _tokens(model_path: str) -> tuple[Memo, np.ndarray]:
+    """Token ids per word, and which ids are bytes; one per worker process, so that its tasks share what is remembered."""
+    from sentencepiece import SentencePieceProcessor
+
+    model = SentencePieceProcessor(model_file=model_path)
+    many = lambda words: [np.array(x, np.uint16).tobytes() for x in model.encode(words, num_threads=1)]
+    return Memo(lambda w: many([w])[0], compute_many=many), np.array([model.is_byte(k) for k in range(model.get_piece_size())])
+
+
 def _measure(model_path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from sentencepiece import SentencePieceProcessor
-
-        model = SentencePieceProcessor(model_file=model_path)
-        is_byte = np.array([model.is_byte(k) for k in range(model.get_piece_size())])
-        memo = Memo(lambda w: np.array(model.encode(w), np.uint16).tobytes(), compute_many=lambda ws: [np.array(x, np.uint16).tobytes() for x in model.encode(ws, num_threads=1)])
+        memo, is_byte = _tokens(model_path)
         for batch in slices(batches):
             out: list[list] = [[] for _ in range(11)]
             for doc_id, text, lang in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
