@@ -55,9 +55,9 @@ def test_plans(spark):
     nodes = stored("pages", spark, SF)
     plan = match_members(nodes, parse_path("//p//b"))._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "CartesianProduct" not in plan and "In(label" in plan
-    nodes = stored("orders", spark, SF)
-    answer = enumerate_pattern(nodes, parse_path("//order/item"))._jdf.queryExecution().executedPlan().toString()
-    assert "Aggregate" not in answer and "NestedLoop" not in answer and "value" not in answer.split("ReadSchema")[-1]
+    answer = enumerate_pattern(nodes, parse_path("//p//b"))._jdf.queryExecution().executedPlan().toString()
+    assert "Aggregate" not in answer and "NestedLoop" not in answer  # each answer once, without a distinct
+    assert "attrs" not in answer and "value" not in answer  # values aren't read
 
 
 def test_html_policy():

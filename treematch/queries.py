@@ -226,8 +226,8 @@ def _operators() -> None:
     _add("join_anti", lambda s, d: orders(s, d).join(items(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
     _add("join_left", lambda s, d: _read("customer")(s, d).join(orders(s, d), F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n")), "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")
     _add("join_full", lambda s, d: _read("labels")(s, d).select(F.col("doc_id").alias("a")).join(_read("pages")(s, d).select(F.col("page_id").alias("b")), F.col("a") == F.col("b"), "full"), "SELECT a, b FROM (SELECT doc_id AS a FROM labels) FULL JOIN (SELECT page_id AS b FROM pages) ON a = b")
-    asof = Window.partitionBy("doc_id").orderBy("node_id").rowsBetween(Window.unboundedPreceding, -1)
-    _add("join_asof", _on("pages", lambda n: n.withColumn("before", F.last(F.when(F.col("label") == "h1", F.col("node_id")), ignorenulls=True).over(asof)).where("label = 'p'").select("doc_id", "node_id", "before")), f"{PAGES_SQL} SELECT a.doc_id, a.node_id, b.node_id AS before FROM nodes a ASOF LEFT JOIN (SELECT * FROM nodes WHERE label = 'h1') b ON a.doc_id = b.doc_id AND a.node_id > b.node_id WHERE a.label = 'p'")
+    asof = lambda: Window.partitionBy("doc_id").orderBy("node_id").rowsBetween(Window.unboundedPreceding, -1)  # noqa: E731  made when a session is there
+    _add("join_asof", _on("pages", lambda n: n.withColumn("before", F.last(F.when(F.col("label") == "h1", F.col("node_id")), ignorenulls=True).over(asof())).where("label = 'p'").select("doc_id", "node_id", "before")), f"{PAGES_SQL} SELECT a.doc_id, a.node_id, b.node_id AS before FROM nodes a ASOF LEFT JOIN (SELECT * FROM nodes WHERE label = 'h1') b ON a.doc_id = b.doc_id AND a.node_id > b.node_id WHERE a.label = 'p'")
     _add("agg_label_counts", _on("pages", lambda n: n.groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.min("level").cast("long").alias("low"), F.max("level").cast("long").alias("high"))), f"{PAGES_SQL} SELECT label, count(*) AS n, CAST(min(level) AS BIGINT) AS low, CAST(max(level) AS BIGINT) AS high FROM nodes GROUP BY label")
     _add("agg_distinct", _on("pages", lambda n: n.agg(F.countDistinct("doc_id", "label").alias("n"))), f"{PAGES_SQL} SELECT count(*) AS n FROM (SELECT DISTINCT doc_id, label FROM nodes)")
     _add("agg_approx_distinct", lambda s, d: items(s, d).agg(F.approx_count_distinct("l_partkey").alias("n")))
@@ -236,10 +236,10 @@ def _operators() -> None:
     _add("agg_ordered_list", _on("threads", lambda n: n.groupBy("doc_id").agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_list(F.struct("node_id", "label"))), lambda x: x["label"])).alias("roles"))), f"{THREADS_SQL} SELECT doc_id, string_agg(label, ',' ORDER BY node_id) AS roles FROM nodes GROUP BY doc_id")
     _add("agg_conditional", lambda s, d: items(s, d).groupBy("l_returnflag").agg(F.count_if(F.col("l_discount") > 0).alias("discounted"), F.percentile("l_quantity", 0.5).alias("median")), "SELECT l_returnflag, count(*) FILTER (l_discount > 0) AS discounted, quantile_cont(l_quantity, 0.5) AS median FROM lineitem GROUP BY l_returnflag")
     _add("agg_pivot", _on("threads", lambda n: n.groupBy("doc_id").pivot("label", ["assistant", "system", "user"]).agg(F.count(F.lit(1))).fillna(0)), f"{THREADS_SQL} SELECT doc_id, count(*) FILTER (label = 'assistant') AS assistant, count(*) FILTER (label = 'system') AS system, count(*) FILTER (label = 'user') AS user FROM nodes GROUP BY doc_id")
-    by_thread = Window.partitionBy("doc_id").orderBy("node_id")
-    _add("window_ranking", _on("threads", lambda n: n.select("doc_id", "node_id", F.row_number().over(by_thread).cast("long").alias("rn"), F.dense_rank().over(Window.partitionBy("doc_id").orderBy("label")).cast("long").alias("dr"), F.ntile(2).over(by_thread).cast("long").alias("half"))), f"{THREADS_SQL} SELECT doc_id, node_id, row_number() OVER w AS rn, dense_rank() OVER (PARTITION BY doc_id ORDER BY label) AS dr, ntile(2) OVER w AS half FROM nodes WINDOW w AS (PARTITION BY doc_id ORDER BY node_id)")
-    _add("window_sibling", _on("threads", lambda n: n.select("doc_id", "node_id", F.lag("label").over(by_thread).alias("before"), F.lead("label").over(by_thread).alias("after"))), f"{THREADS_SQL} SELECT doc_id, node_id, lag(label) OVER w AS before, lead(label) OVER w AS after FROM nodes WINDOW w AS (PARTITION BY doc_id ORDER BY node_id)")
-    _add("window_range", _on("threads", lambda n: n.select("doc_id", "node_id", F.count(F.lit(1)).over(by_thread.rangeBetween(-2, 2)).alias("near"), F.sum("node_id").over(by_thread.rowsBetween(-1, 1)).alias("total"))), f"{THREADS_SQL} SELECT doc_id, node_id, count(*) OVER (PARTITION BY doc_id ORDER BY node_id RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS near, CAST(sum(node_id) OVER (PARTITION BY doc_id ORDER BY node_id ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS BIGINT) AS total FROM nodes")
+    by_thread = lambda: Window.partitionBy("doc_id").orderBy("node_id")
+    _add("window_ranking", _on("threads", lambda n: n.select("doc_id", "node_id", F.row_number().over(by_thread()).cast("long").alias("rn"), F.dense_rank().over(Window.partitionBy("doc_id").orderBy("label")).cast("long").alias("dr"), F.ntile(2).over(by_thread()).cast("long").alias("half"))), f"{THREADS_SQL} SELECT doc_id, node_id, row_number() OVER w AS rn, dense_rank() OVER (PARTITION BY doc_id ORDER BY label) AS dr, ntile(2) OVER w AS half FROM nodes WINDOW w AS (PARTITION BY doc_id ORDER BY node_id)")
+    _add("window_sibling", _on("threads", lambda n: n.select("doc_id", "node_id", F.lag("label").over(by_thread()).alias("before"), F.lead("label").over(by_thread()).alias("after"))), f"{THREADS_SQL} SELECT doc_id, node_id, lag(label) OVER w AS before, lead(label) OVER w AS after FROM nodes WINDOW w AS (PARTITION BY doc_id ORDER BY node_id)")
+    _add("window_range", _on("threads", lambda n: n.select("doc_id", "node_id", F.count(F.lit(1)).over(by_thread().rangeBetween(-2, 2)).alias("near"), F.sum("node_id").over(by_thread().rowsBetween(-1, 1)).alias("total"))), f"{THREADS_SQL} SELECT doc_id, node_id, count(*) OVER (PARTITION BY doc_id ORDER BY node_id RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS near, CAST(sum(node_id) OVER (PARTITION BY doc_id ORDER BY node_id ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS BIGINT) AS total FROM nodes")
     _add("topk_docs", _on("pages", lambda n: n.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "doc_id").limit(10)), f"{PAGES_SQL} SELECT doc_id, count(*) AS n FROM nodes GROUP BY doc_id ORDER BY n DESC, doc_id LIMIT 10")
     ids = lambda n, label: n.where(F.col("label") == label).select("doc_id")
     has = lambda label: f"(SELECT doc_id FROM nodes WHERE label = '{label}')"
