@@ -78,6 +78,20 @@ def test_sources_on_edges(spark):
         relational.from_parents(ring, 4)
 
 
+def test_tables_can_be_dropped(spark, tmp_path):
+    from treematch.functions import tables
+
+    df = tables.materialize(spark.range(5).toDF("n"), "five")
+    assert df.count() == 5
+    for kind in ("json", "csv"):
+        df.write.format(kind).save(str(tmp_path / kind))
+        assert spark.read.format(kind).schema("n long").load(str(tmp_path / kind)).agg(F.sum("n")).first()[0] == 10
+    root = tables.tables_dir(spark).removeprefix("file://")
+    import os
+
+    assert any(x.startswith("five-") for x in os.listdir(root))
+
+
 def test_tags_in_any_order_and_truncated():
     p = parse_path("//a//b")
     events = [(1, "open", "a"), (2, "open", "b"), (3, "close", "b"), (4, "open", "b"), (5, "close", "b"), (6, "close", "a")]

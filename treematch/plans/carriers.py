@@ -95,7 +95,7 @@ def stored(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     from treematch.functions.tables import materialize
 
     key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _STORED:
+    if key not in _STORED or _STORED[key].sparkSession._jsparkSession.sparkContext().isStopped():
         _STORED[key] = materialize(CARRIERS[name].build(spark, sf_dir), f"nodes-{name}")
     return _STORED[key]
 
