@@ -182,7 +182,10 @@ def test_simhash(docs, none, rows):
         ids = [fps[j][0] for j in range(len(fps)) if find(j) == find(i) and fps[j][0] is not None]
         want.append((d, f - (1 << 64) if f >= 1 << 63 else f, min(ids, default=None)))
     assert sorted(map(tuple, got), key=str) == sorted(want, key=str)
-    assert vantage.keep_first(docs).columns == docs.columns
+    first = vantage.keep_first(docs)
+    heads = {w for _, _, w in want if w is not None}
+    left = [r["doc_id"] for r in first.collect()]
+    assert first.columns == docs.columns and sorted(x for x in left if x is not None) == sorted(heads) and left.count(None) == 2
     assert vantage.cluster(none).count() == vantage.keep_first(none).count() == 0
 
 

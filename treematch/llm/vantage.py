@@ -302,7 +302,14 @@ def cluster(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> Da
 
 
 def keep_first(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
-    """The rows of ``docs`` whose id is their component's; rows of null ids stay, as nothing names them."""
-    gone = cluster(docs, radius, shingle).where("component_id <> doc_id").select(F.col("doc_id").alias("__tm_id"), "fp").distinct()
-    keyed = docs.join(gone.select("__tm_id").distinct(), docs["doc_id"] == F.col("__tm_id"), "left_anti")
-    return keyed.select(*docs.columns)
+    """The rows of ``docs`` whose id is their component's; rows of null ids stay, as nothing names them. Of rows that repeat both id and
+    text one stays; the ids that repeat are told from the narrow result, so that other rows are not compared."""
+    found = materialize(cluster(docs, radius, shingle), "clusters")
+    gone = found.where("component_id <> doc_id").select(F.col("doc_id").alias("__tm_id")).distinct()
+    here = docs["doc_id"] == F.col("__tm_id")
+    kept = docs.join(gone, here, "left_anti")
+    twice = found.where("doc_id = component_id").groupBy(F.col("doc_id").alias("__tm_id")).agg(F.count(F.lit(1)).alias("__tm_n")).where("__tm_n > 1").select("__tm_id")
+    if twice.isEmpty():
+        return kept.select(*docs.columns)
+    again = kept.join(twice, here, "left_semi").dropDuplicates(["doc_id", "text"])
+    return kept.join(twice, here, "left_anti").select(*docs.columns).unionByName(again.select(*docs.columns))
