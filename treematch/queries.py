@@ -193,7 +193,7 @@ def _measures() -> None:
         _add(f"measure_counters_{k}", _on(carrier, kernel.kernel_counters, p, early=True))
     figures = [(k, *measures.complexity(p)) for k, (_, p) in (W.NINE | W.MORE).items()]
     _add("measure_complexity", lambda s, d: s.createDataFrame(figures, "name string, query_nodes long, same_label long, same_label_children long"),
-         "SELECT * FROM (VALUES " + ", ".join(f"('{n}', {a}, {b}, {c})" for n, a, b, c in figures) + ") t(name, query_nodes, same_label, same_label_children)")
+         "SELECT name, CAST(query_nodes AS BIGINT) AS query_nodes, CAST(same_label AS BIGINT) AS same_label, CAST(same_label_children AS BIGINT) AS same_label_children FROM (VALUES " + ", ".join(f"('{n}', {a}, {b}, {c})" for n, a, b, c in figures) + ") t(name, query_nodes, same_label, same_label_children)")
     _add("measure_label_bytes", _on("pages", measures.bytes_per_element), f"{PAGES_SQL} SELECT CAST(12 AS BIGINT) AS region_bytes, round(avg(4 * level), 6) AS extended_bytes FROM nodes")
 
 
