@@ -75,9 +75,9 @@ class Memo(dict):
     """A dict that computes what it lacks. It has two generations of ``limit`` entries: what is used again moves to the young one, the
     old one is dropped when the young one is full; so memory is bounded and frequent keys stay."""
 
-    def __init__(self, compute, limit: int = 150_000, compute_many=None):
+    def __init__(self, compute, limit: int = 150_000):
         super().__init__()
-        self._compute, self._limit, self._many, self._old = compute, limit, compute_many, {}
+        self._compute, self._limit, self._old = compute, limit, {}
 
     def __missing__(self, key):
         value = self._old.get(key)
@@ -91,10 +91,3 @@ class Memo(dict):
             self._old = dict(self)
             self.clear()
         self[key] = value
-
-    def prepare(self, keys) -> None:
-        """Computes all new ones among ``keys`` in one call."""
-        new = [k for k in set(keys) if k not in self and k not in self._old]
-        if len(new) > 1:
-            for key, value in zip(new, self._many(new), strict=True):
-                self.put(key, value)

@@ -14,6 +14,7 @@ separate rows; an empty table gives no rows."""
 from __future__ import annotations
 
 import math
+from array import array
 from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
@@ -99,8 +100,9 @@ def _tokens(model_path: str) -> tuple[Memo, np.ndarray]:
     from sentencepiece import SentencePieceProcessor
 
     model = SentencePieceProcessor(model_file=model_path)
-    many = lambda words: [np.array(x, np.uint16).tobytes() for x in model.encode(words, num_threads=1)]
-    return Memo(lambda w: many([w])[0], compute_many=many), np.array([model.is_byte(k) for k in range(model.get_piece_size())])
+    # One word a call: the library's calls for many words start threads each time.
+    memo = Memo(lambda w: array("H", model.encode(w)).tobytes(), 200_000)
+    return memo, np.array([model.is_byte(k) for k in range(model.get_piece_size())])
 
 
 def _measure(model_path: str):
@@ -112,7 +114,6 @@ def _measure(model_path: str):
                 text = text or ""
                 words = words_of(text)
                 chars = sum(map(len, words))
-                memo.prepare(words)
                 tokens = np.frombuffer(b"".join(map(memo.__getitem__, words)), np.uint16)
                 n = len(tokens)
                 counts = np.bincount(tokens) if n else np.zeros(0, int)
