@@ -1,6 +1,6 @@
 """Exact duplicates by sorting contents (DataFrame functions only).
 
-The normalised bytes of every text (A-Z lower-cased) are range-partitioned by splitters that Spark
+The normalised bytes of every text (A-Z lower-cased) are range-partitioned by splitters over their start that Spark
 samples, each partition is sorted externally, and neighbours with wholly equal bytes form a run.
 The range key ends in a salt taken from the row's id, so a text that a third of all rows share is
 spread over many ranges; each (text, salt) run is reduced to one line first, and only those lines meet
@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 from treematch.llm.common import ascii_lower, materialize
 
 SALTS = 1024
+PREFIX = 32
 
 
 def _runs(docs: DataFrame, carry: list[str]) -> DataFrame:
@@ -28,9 +29,12 @@ def _runs(docs: DataFrame, carry: list[str]) -> DataFrame:
         ascii_lower(F.col("text")).alias("__tm_norm"),
         F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(SALTS)).cast("int").alias("__tm_salt"),
     )
-    # Range partitioning by exactly the window's keys: the window adds no exchange of its own.
-    ranged = keyed.repartitionByRange("__tm_norm", "__tm_salt")
-    same = Window.partitionBy("__tm_norm", "__tm_salt")
+    # Splitters are samples of a bounded prefix (with a hash, for texts that begin alike), as whole texts would gather at the driver.
+    # They are part of the window's keys, so the window adds no exchange of its own and compares the whole texts of neighbours.
+    cut = ["__tm_start", "__tm_hash", "__tm_salt"]
+    keyed = keyed.withColumns({"__tm_start": F.substring("__tm_norm", 1, PREFIX), "__tm_hash": F.xxhash64("__tm_norm")})
+    ranged = keyed.repartitionByRange(*cut)
+    same = Window.partitionBy(*cut, "__tm_norm")
     return ranged.select(
         *carry,
         "__tm_id",
