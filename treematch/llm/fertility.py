@@ -2,8 +2,9 @@
 
 A vocabulary with byte fallback encodes every word. Three measures come of it: characters per token (fertility), the share of
 byte-fallback tokens, and the entropy of the text's tokens against the most that so many tokens could have.
-Each language has a band for each measure, around the median of all its documents (a script's band where the
-language is null, all documents' where a language has fewer than ``LEAST`` of them). Widths are in median
+Each language has a band for each measure at every size, around the median of all its documents (a script's band where the
+language is null). No other language's band judges it: few documents make a band wider (by ``FEW`` documents' worth), and only
+the trend of entropy over length leans on all documents then. Widths are in median
 deviations and allow for length: fertility and fallback vary with the root of the token count, entropy is taken
 against the language's line over the log of the token count. A document is rejected when its shortfalls in fertility and
 entropy together pass ``DEVIATIONS``, or any measure exceeds twice that. Bands rest on all documents; nothing is sampled.
@@ -28,8 +29,7 @@ from treematch.llm.common import Memo, materialize, slices, words_of
 
 SYMBOLS = "#*$%&|<>"
 WINDOW = 8
-LEAST = 50
-BROADCAST_LINES = 10_000
+FEW = 10.0
 DEVIATIONS = 8.0
 SHORT = 200.0  # tokens below which entropy counts for less
 PIECES = 32_000
@@ -136,40 +136,26 @@ def measure(docs: DataFrame, model: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text", F.col("lang").cast("string")).mapInArrow(_measure(model), _COUNTS)
 
 
-def _bands(sound: DataFrame, keys: list[str]) -> DataFrame:
-    """Per language (or over all): the usual fertility, fallback share and entropy, and their median deviations. What is
-    collected is one line per language that has ``LEAST`` documents."""
-    spark = sound.sparkSession
-    fit = sound.groupBy(*keys).agg(
-        F.count(F.lit(1)).alias("n"), F.regr_slope("__tm_h", "__tm_ln").alias("slope"), F.regr_intercept("__tm_h", "__tm_ln").alias("intercept"),
-        F.avg("__tm_h").alias("mean"), F.percentile_approx("chars_per_token", 0.5, 2000).alias("mid_c"), F.percentile_approx("fallback_share", 0.5, 2000).alias("mid_f"),
-    ).where(F.col("n") >= (LEAST if keys else 1)).select(
-        *keys, F.coalesce("slope", F.lit(0.0)).alias("slope"), F.when(F.col("slope").isNull(), F.col("mean")).otherwise(F.col("intercept")).alias("intercept"), "mid_c", "mid_f",
+def _bands(sound: DataFrame) -> DataFrame:
+    """Per language: its number of documents, the usual fertility, fallback share and entropy, and their median deviations. One
+    line a language, written as a table, so that nothing is collected and small ones are broadcast."""
+    trend = sound.agg(F.regr_slope("__tm_h", "__tm_ln").alias("slope")).first()["slope"] or 0.0
+    slope = (F.col("n") * F.coalesce("own", F.lit(trend)) + F.lit(FEW * trend)) / (F.col("n") + F.lit(FEW))
+    lines = materialize(
+        sound.groupBy("lang").agg(
+            F.count(F.lit(1)).alias("n"), F.regr_slope("__tm_h", "__tm_ln").alias("own"), F.avg("__tm_h").alias("h"), F.avg("__tm_ln").alias("ln"),
+            F.percentile_approx("chars_per_token", 0.5, 2000).alias("mid_c"), F.percentile_approx("fallback_share", 0.5, 2000).alias("mid_f"),
+        ).withColumn("slope", slope).select("lang", "n", "slope", (F.col("h") - F.col("slope") * F.col("ln")).alias("intercept"), "mid_c", "mid_f"),
+        "bands",
     )
-
-    def fixed(df: DataFrame) -> DataFrame:
-        lines = df.collect()
-        out = spark.createDataFrame(lines, df.schema)
-        return F.broadcast(out) if len(lines) <= BROADCAST_LINES else out  # some 100 bytes a line
-
-    def with_fit(lines: DataFrame) -> DataFrame:
-        if keys:
-            return sound.join(lines, keys)
-        one = lines.first()  # a single line over all
-        return sound.withColumns({c: F.lit(one[c]) for c in lines.columns}) if one else sound.limit(0).withColumns({c: F.lit(0.0) for c in lines.columns})
-
-    def shift(c):
-        return {"c": (F.col("chars_per_token") - F.col("mid_c")) * F.sqrt("n_tokens"), "f": (F.col("fallback_share") - F.col("mid_f")) * F.sqrt("n_tokens"), "h": _residual()}[c]
-
-    lines = fixed(fit)
-    mid = with_fit(lines).groupBy(*keys, "slope", "intercept", "mid_c", "mid_f").agg(F.percentile_approx(shift("h"), 0.5, 2000).alias("mid_h"))
-    lines = fixed(mid)
-    dev = with_fit(lines).groupBy(*keys, "slope", "intercept", "mid_c", "mid_f", "mid_h").agg(
-        F.percentile_approx(F.abs(shift("c")), 0.5, 2000).alias("dev_c"),
-        F.percentile_approx(F.abs(shift("f")), 0.5, 2000).alias("dev_f"),
-        F.percentile_approx(F.abs(shift("h") - F.col("mid_h")), 0.5, 2000).alias("dev_h"),
+    mid = sound.join(lines, "lang").groupBy("lang").agg(F.percentile_approx(_residual(), 0.5, 2000).alias("mid_h"))
+    lines = materialize(lines.join(mid, "lang"), "bands")
+    dev = sound.join(lines, "lang").groupBy("lang").agg(
+        F.percentile_approx(F.abs(F.col("chars_per_token") - F.col("mid_c")) * F.sqrt("n_tokens"), 0.5, 2000).alias("dev_c"),
+        F.percentile_approx(F.abs(F.col("fallback_share") - F.col("mid_f")) * F.sqrt("n_tokens"), 0.5, 2000).alias("dev_f"),
+        F.percentile_approx(F.abs(_residual() - F.col("mid_h")), 0.5, 2000).alias("dev_h"),
     )
-    return fixed(dev)
+    return materialize(lines.join(dev, "lang"), "bands")
 
 
 def _residual():
@@ -184,19 +170,16 @@ def judge(docs: DataFrame, model: str, deviations: float = DEVIATIONS) -> DataFr
     tokens = F.greatest(F.col("n_tokens"), F.lit(2))
     judged = rows.withColumns({"base_failed": base_failed, "__tm_ln": F.log(tokens), "__tm_h": F.col("entropy_share") * F.log2(F.least(tokens, F.lit(PIECES)))})
     sound = judged.where(~F.col("base_failed"))
-    names = ("slope", "intercept", "mid_c", "mid_f", "mid_h", "dev_c", "dev_f", "dev_h")
-    whole = _bands(sound, []).collect()
-    if not whole:
-        return judged.select(*columns, (~F.col("base_failed")).alias("kept"))
-    of_lang = _bands(sound, ["lang"]).withColumnsRenamed({c: f"__tm_{c}" for c in names})
-    near = judged.join(of_lang, "lang", "left").withColumns({c: F.coalesce(f"__tm_{c}", F.lit(float(whole[0][c]))) for c in names})
+    names = ("n", "slope", "intercept", "mid_c", "mid_f", "mid_h", "dev_c", "dev_f", "dev_h")
+    near = judged.join(_bands(sound).withColumnsRenamed({c: f"__tm_{c}" for c in names}), "lang", "left").withColumnsRenamed({f"__tm_{c}": c for c in names})
+    wide = 1 + F.lit(FEW) / F.col("n")
     root = F.sqrt("n_tokens")
-    z_c = (F.col("chars_per_token") - F.col("mid_c")) * root / F.greatest(F.col("dev_c"), F.lit(LEAST_DEVIATION["c"]))
-    z_f = (F.col("fallback_share") - F.col("mid_f")) * root / F.greatest(F.col("dev_f"), F.lit(LEAST_DEVIATION["f"]))
-    z_h = (_residual() - F.col("mid_h")) / F.greatest(F.col("dev_h"), F.lit(LEAST_DEVIATION["h"]))
+    z_c = (F.col("chars_per_token") - F.col("mid_c")) * root / (wide * F.greatest(F.col("dev_c"), F.lit(LEAST_DEVIATION["c"])))
+    z_f = (F.col("fallback_share") - F.col("mid_f")) * root / (wide * F.greatest(F.col("dev_f"), F.lit(LEAST_DEVIATION["f"])))
+    z_h = (_residual() - F.col("mid_h")) / (wide * F.greatest(F.col("dev_h"), F.lit(LEAST_DEVIATION["h"])))
     low = lambda z: F.pow(F.least(z, F.lit(0.0)), F.lit(2.0))
     bad = (F.sqrt(low(z_c) + low(z_h)) > deviations) | (F.greatest(z_c, z_h) > 2 * deviations) | (z_f > 2 * deviations)
-    return near.select(*columns, (~F.col("base_failed") & ~bad).alias("kept"))
+    return near.select(*columns, (~F.col("base_failed") & ~F.coalesce(bad, F.lit(False))).alias("kept"))
 
 
 def keep_good(docs: DataFrame, model: str) -> DataFrame:
