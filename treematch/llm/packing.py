@@ -7,8 +7,8 @@ each group:
 * best fit in decreasing order gives the incumbent, the waste of all lengths gives a bound;
 * when a gap is left, sequences are completed one by one around the largest piece that is left: its
   undominated fillings (none can swap members for longer ones that still fit) are tried, those of least
-  waste first; a branch is cut when its waste can no longer beat the incumbent. ``nodes`` limits the
-  search, the incumbent stands when it runs out.
+  waste first, of any number of pieces; a branch is cut when its waste can no longer beat the incumbent. ``nodes`` and two more for
+  each sequence limit the search, the incumbent stands when they run out.
 
 Lengths are few, so the search works on counts by length and not on pieces.
 
@@ -20,6 +20,7 @@ from __future__ import annotations
 import zlib
 from bisect import bisect_left, bisect_right, insort
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -69,41 +70,59 @@ def lower_bound(lengths: list[int], room: int = ROOM) -> int:
     return best
 
 
-def fillings(room_left: int, lengths: list[int], counts: dict[int, int], most: int = 3, limit: int = 24) -> list[tuple[int, ...]]:
-    """Undominated multisets of at most ``most`` lengths that fit, fullest first. ``lengths`` ascends. A filling is
-    dominated when one more piece fits or a member can be swapped for a longer one."""
-    found: set[tuple[int, ...]] = set()
-
-    def longest(limit_: int, used: tuple[int, ...]) -> int | None:
-        k = bisect_right(lengths, limit_) - 1
-        while k >= 0 and counts[lengths[k]] <= used.count(lengths[k]):
+def fillings(room_left: int, counts: dict[int, int], waste: int = ROOM) -> Iterator[tuple[int, ...] | None]:
+    """All undominated multisets of lengths that fit, of any number of pieces, fullest first, one at a time. A filling is dominated when one
+    more piece fits or a member can be swapped for a longer one; None stands in its place, so that the search can count it. Those that leave more
+    than ``waste`` are left out. ``counts`` is read at once. First come exact fits of one and two pieces; the
+    others follow the sums that can be reached, which are the bits of an integer, with the shortest pieces first, so that short
+    and long ones meet."""
+    lengths = sorted(n for n, c in counts.items() if c and n <= room_left)
+    have = {n: counts[n] for n in lengths}
+    if not lengths:
+        if room_left <= waste:
+            yield ()
+        return
+    if room_left in have:
+        yield (room_left,)
+    for n in reversed(lengths):
+        m = room_left - n
+        if m > n:
+            break
+        if m in have and (m < n or have[n] > 1):
+            yield n, m
+    mask, reach = (1 << (room_left + 1)) - 1, [1]
+    for n in reversed(lengths):
+        r, left, step = reach[-1], min(have[n], room_left // n), 1
+        while left:
+            by = min(step, left)
+            r |= (r << (n * by)) & mask
+            left, step = left - by, step * 2
+        reach.append(r)
+
+    def of_sum(total: int, k: int) -> Iterator[tuple[int, ...]]:
+        """Multisets of the ``k`` longest lengths with that sum; no step leads nowhere."""
+        if not total:
+            yield ()
+            return
+        while k and reach[k] >> total & 1:
+            n = lengths[-k]
+            for c in range(min(have[n], total // n), 0, -1):
+                if reach[k - 1] >> (total - n * c) & 1:
+                    for rest in of_sum(total - n * c, k - 1):
+                        yield (*rest, *(n,) * c)
             k -= 1
-        return lengths[k] if k >= 0 else None
 
-    def grow(left: int, used: tuple[int, ...], below: int) -> None:
-        if len(found) >= limit:
-            return
-        top = longest(min(left, below), used)
-        if top is None or len(used) >= most:
-            if used:
-                found.add(used)
-            return
-        tried, n = 0, top
-        while n is not None and tried < 6 and len(found) < limit:
-            grow(left - n, (*used, n), n)
-            if n == left:
-                break
-            tried += 1
-            n = longest(n - 1, used)
+    def free(low: int, high: int, used: tuple[int, ...]) -> bool:
+        """Whether a piece above ``low`` and up to ``high`` is left over."""
+        return any(have[n] > used.count(n) for n in lengths[bisect_right(lengths, low) : bisect_right(lengths, high)])
 
-    grow(room_left, (), room_left)
-    out = []
-    for f in sorted(found, key=lambda f: (-sum(f), len(f))):
-        left = room_left - sum(f)
-        swap = any((longer := longest(n + left, f)) is not None and longer > n for n in set(f))
-        if not (swap or (len(f) < most and longest(left, f) is not None)):
-            out.append(f)
-    return out or [()]
+    for total in range(room_left, max(0, room_left - waste - 1), -1):
+        if reach[-1] >> total & 1:
+            spare = room_left - total
+            for f in of_sum(total, len(lengths)):
+                if spare == 0 and len(f) <= 2:
+                    continue
+                yield None if spare and (free(0, spare, f) or any(free(n, n + spare, f) for n in set(f))) else f
 
 
 def complete_bins(lengths: list[int], room: int = ROOM, nodes: int = NODES) -> list[list[int]]:
@@ -114,10 +133,10 @@ def complete_bins(lengths: list[int], room: int = ROOM, nodes: int = NODES) -> l
     counts: dict[int, int] = {}
     for n in lengths:
         counts[n] = counts.get(n, 0) + 1
-    distinct, total, budget = sorted(counts), sum(lengths), nodes
+    distinct, total, budget = sorted(counts), sum(lengths), nodes + 2 * len(incumbent)
     done: list[list[int]] = []
     waste = 0
-    stack: list[tuple[list[tuple[int, ...]], int]] = []  # fillings still to try, waste before
+    stack: list[list[int]] = []  # per sequence: fillings tried, -1 for none; waste before
 
     def take(n: int, by: int) -> None:
         old = counts.get(n, 0)
@@ -131,32 +150,44 @@ def complete_bins(lengths: list[int], room: int = ROOM, nodes: int = NODES) -> l
         for n in done.pop():
             take(n, -1)
 
+    def option(tried: int, spare: int) -> tuple[tuple[int, ...] | None, int]:
+        """The next filling around the largest piece, and how many were passed; made anew, so that open sequences hold no lists."""
+        nonlocal budget
+        big, found, at = distinct[-1], None, 0
+        take(big, 1)
+        for f in fillings(room - big, counts, spare):
+            budget, at = budget - 1, at + 1
+            if at > tried and f is not None:
+                found = (big, *f)
+            if found or budget <= 0:
+                break
+        take(big, -1)
+        return found, at
+
     while True:
         if not distinct:
             if len(done) < len(incumbent):
                 incumbent = [list(b) for b in done]
-            options: list[tuple[int, ...]] = []
-        elif budget <= 0 or total + waste > (len(incumbent) - 1) * room:
-            options = []  # what is packed wastes too much to need fewer sequences
-        else:
-            budget -= 1
-            big = distinct[-1]
-            take(big, 1)
-            options = [(big, *f) for f in fillings(room - big, distinct, counts)][::-1]
-            take(big, -1)
-        if len(incumbent) <= bound:
-            return incumbent
-        stack.append((options, waste))
-        while stack and (not stack[-1][0] or (budget <= 0 and len(done) >= len(stack))):
-            stack.pop()
-            if done and len(done) >= len(stack):
+            if len(incumbent) <= bound:
+                return incumbent
+        # What is packed may waste too much to need fewer sequences.
+        open_ = bool(distinct) and total + waste <= (len(incumbent) - 1) * room
+        stack.append([0 if open_ else -1, waste])
+        chosen = None
+        while stack:
+            while len(done) >= len(stack):
                 undo()
-        if not stack or budget <= 0:
+            top = stack[-1]
+            waste = top[1]
+            if top[0] >= 0 and total + waste <= (len(incumbent) - 1) * room:
+                if budget <= 0:
+                    return incumbent
+                chosen, top[0] = option(top[0], (len(incumbent) - 1) * room - total - waste)
+                if chosen is not None:
+                    break
+            stack.pop()
+        if chosen is None:
             return incumbent
-        options, waste = stack[-1]
-        chosen = options.pop()
-        while len(done) >= len(stack):
-            undo()
         for n in chosen:
             take(n, 1)
         done.append(list(chosen))
