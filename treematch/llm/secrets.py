@@ -1,9 +1,10 @@
 """Secret scan: known shapes, and random strings that a public vocabulary can't shorten.
 
 Base kinds are assignments to password-like names, access key ids and long lower-case hex runs. The method adds
-``random``: unbroken runs of key characters with letters and digits whose characters per token are below ``RATIO`` (written language and
-names made of words have more). Known digests (hex of a digest's length), UUIDs, dates and numbers, and
-numbered names (words with a few digits at the end) are no secrets of that kind; nor is what a base span already covers.
+``random``: unbroken runs of key characters whose characters per token are below ``RATIO`` (written language and
+names made of words have more). Where words beside a key lift a run's ratio, the parts between its separators, and stretches
+of neighbouring parts that are each below the ratio, are tested alone. Known digests (hex of a digest's length), UUIDs, dates and
+numbers, and runs of lower-case or of upper-case letters alone are no secrets of that kind; nor is what a base span already covers.
 
 Spans are kind:start:end in code points, end exclusive, by start and then kind. Defined results: null and empty
 texts have no span; rows that repeat an id are separate rows; an empty table gives no rows."""
@@ -31,12 +32,13 @@ _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
 _RUN = re.compile(r"[A-Za-z0-9+/_-]{%d,}={0,2}" % LEAST)
+_PART = re.compile(r"[A-Za-z0-9]+={0,2}")
 _KNOWN = (
     re.compile(r"(?:[0-9a-f]{32}|[0-9a-f]{40}|[0-9a-f]{56}|[0-9a-f]{64}|[0-9a-f]{96}|[0-9a-f]{128})", re.IGNORECASE),  # digests
     re.compile(r"[0-9a-f]{8}(?:-[0-9a-f]{4}){3}-[0-9a-f]{12}", re.IGNORECASE),  # UUIDs
     re.compile(r"[0-9_/+-]*"),  # numbers and dates
     re.compile(r"[0-9]{4}-[0-9]{2}-[0-9]{2}T[0-9]{4,}Z?"),
-    re.compile(r"(?:[A-Za-z]+[_/+-]?)+[0-9]{0,6}"),  # words, the last one numbered
+    re.compile(r"[A-Z]?[a-z]+(?:[_/+-][A-Z]?[a-z]+)*|[A-Z]+(?:[_/+-][A-Z]+)*"),  # plain words
 )
 
 
@@ -49,8 +51,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 
 def _is_known(run: str) -> bool:
-    letters, digits = sum(map(str.isalpha, run)), sum(map(str.isdigit, run))
-    return not letters or not digits or any(p.fullmatch(run) for p in _KNOWN)
+    return any(p.fullmatch(run) for p in _KNOWN)
 
 
 def scanner(vocabulary: str, ratio: float = RATIO):
@@ -63,16 +64,40 @@ def scanner(vocabulary: str, ratio: float = RATIO):
     with open(vocabulary, "rb") as lines:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
     encoding = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    random = Memo(lambda run: not _is_known(run) and len(run) < ratio * len(encoding.encode_ordinary(run)), 50_000)
+
+    def below(run: str) -> bool:
+        return len(run) < ratio * len(encoding.encode_ordinary(run))
+
+    def stretches(run: str) -> list[tuple[int, int]]:
+        """(start, end) of what is random in a run: the whole, else stretches of its parts."""
+        if _is_known(run):
+            return []
+        if below(run):
+            return [(0, len(run))]
+        out: list[tuple[int, int]] = []
+        start = end = -1  # of the stretch that goes on
+        parts = [m.span() for m in _PART.finditer(run)]
+        for a, b in [*parts, (len(run) + 2, 0)]:
+            low = b > 0 and below(run[a:b])
+            if low and start >= 0:
+                end = b
+                continue
+            if start >= 0 and end - start >= LEAST and not _is_known(run[start:end]) and below(run[start:end]):
+                out.append((start, end))
+            start, end = (a, b) if low else (-1, -1)
+        return out
+
+    random = Memo(stretches, 50_000)
 
     def scan(text: str) -> tuple[list, list]:
         base, added = base_spans(text), []
         ends = list(accumulate((b[2] for b in base), max))  # furthest end so far
         for m in _RUN.finditer(text):
-            if random[m[0]]:
-                k = bisect_left(base, (m.end(),))
-                if not k or ends[k - 1] <= m.start():
-                    added.append((m.start(), 3, m.end()))
+            for a, b in random[m[0]]:
+                a, b = a + m.start(), b + m.start()
+                k = bisect_left(base, (b,))
+                if not k or ends[k - 1] <= a:
+                    added.append((a, 3, b))
         return base, added
 
     return scan
