@@ -96,10 +96,16 @@ def test_mix(docs, none, rows):
     assert all(abs(taken[s] - goal[s]) <= 16 for s in order)
     again = apportion.mix(docs.repartition(5), block=4, shard_words=64).collect()
     assert sorted(map(str, got)) == sorted(map(str, again))
-    mixed = apportion.apply_mix(docs.where("doc_id is not null").dropDuplicates(["doc_id"]), block=4)
+    mixed = apportion.apply_mix(docs, block=4, shard_words=64)
     assert mixed.columns == docs.columns
-    words = sum(len(byte_words(r["text"])) for r in mixed.collect())
-    assert abs(words - sum(len(byte_words(r[1])) for r in {r[0]: r for r in rows if r[0] is not None}.values())) <= 64
+    of_mix, texts = Counter(), {}
+    for r in rows:
+        texts.setdefault((r[0], r[3]), []).append(" ".join(w.decode() for w in byte_words(r[1])))
+    for r in mixed.collect():
+        of_mix[r["source"]] += len(byte_words(r["text"]))
+        part = " ".join(w.decode() for w in byte_words(r["text"]))
+        assert any(part in t for t in texts[r["doc_id"], r["source"]])
+    assert +of_mix == +taken  # rows that repeat an id, or have none, have their own shares
     assert apportion.mix(none).count() == apportion.apply_mix(none).count() == 0
 
 
@@ -185,7 +191,7 @@ def test_simhash(docs, none, rows):
     first = vantage.keep_first(docs)
     heads = {w for _, _, w in want if w is not None}
     left = [r["doc_id"] for r in first.collect()]
-    assert first.columns == docs.columns and sorted(x for x in left if x is not None) == sorted(heads) and left.count(None) == 2
+    assert first.columns == docs.columns and sorted(left) == sorted(heads)  # one row a group; a null id loses against any id
     assert vantage.cluster(none).count() == vantage.keep_first(none).count() == 0
 
 

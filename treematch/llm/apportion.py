@@ -20,7 +20,7 @@ import math
 from collections.abc import Sequence
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from treematch.llm.common import WORD_SQL, materialize
@@ -78,16 +78,23 @@ def sainte_lague(votes: Sequence[float], seats: int, most: Sequence[int] | None
     return got
 
 
-def sized(docs: DataFrame) -> DataFrame:
-    """doc_id, source and size (words of the whole text)."""
-    return docs.select("doc_id", "source", F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD_SQL)), F.lit(0)).cast("long").alias("size"))
+def _size() -> Column:
+    return F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD_SQL)), F.lit(0)).cast("long")
 
 
-def mix(docs: DataFrame, seed: int = 7, block: int = BLOCK, max_epochs: int = MAX_EPOCHS, shard_words: int = SHARD_WORDS) -> DataFrame:
-    """doc_id, source, size, source_size, target, taken, copies and the arcs (from, to) in words that
-    the mix takes of each document beyond its whole copies: two at most, since a ring may close inside one."""
-    spark = docs.sparkSession
-    rows = materialize(sized(docs), "mix-sizes")
+def _hash(seed: int) -> Column:
+    return F.xxhash64(F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.col("text"))
+
+
+def sized(docs: DataFrame, seed: int) -> DataFrame:
+    """Every row's doc_id, source, size (words of the whole text) and its seeded hash. The hash takes the text in, so rows that repeat
+    an id, or have none, are spread and ordered as well."""
+    return docs.select("doc_id", "source", _size().alias("size"), _hash(seed).alias("__tm_h"))
+
+
+def _plan(rows: DataFrame, block: int, max_epochs: int, shard_words: int) -> tuple[DataFrame, DataFrame]:
+    """One line per source (its size, target, shards) and one per shard (its words and quota)."""
+    spark = rows.sparkSession
     per_source = rows.groupBy("source").agg(F.sum("size").alias("size")).collect()  # one line per source
     per_source.sort(key=lambda r: (r["source"] is None, r["source"] or ""))
     sizes = [r["size"] for r in per_source]
@@ -96,45 +103,58 @@ def mix(docs: DataFrame, seed: int = 7, block: int = BLOCK, max_epochs: int = MA
     shards = [max(1, math.ceil(n / shard_words)) for n in sizes]
     if sum(shards) > MAX_SHARDS:
         raise ValueError(f"{sum(shards)} shards; raise shard_words")
-    plan = spark.createDataFrame(
+    sources = spark.createDataFrame(
         [(k, r["source"], int(n), float(t), s) for k, (r, n, t, s) in enumerate(zip(per_source, sizes, goal, shards, strict=True))],
-        "__tm_src int, __tm_source string, source_size long, target double, __tm_shards int",
+        "__tm_src int, __tm_source string, __tm_source_size long, __tm_target double, __tm_shards int",
     )
-    mixed = F.xxhash64(F.lit(seed), F.col("doc_id").cast("string"))
-    dealt = rows.join(plan, F.col("source").eqNullSafe(F.col("__tm_source"))).select(
-        "doc_id", "source", "size", "source_size", "target", "__tm_src",
-        mixed.alias("__tm_h"), F.pmod(mixed, F.col("__tm_shards")).cast("int").alias("__tm_shard"),
-    )
-    held = dealt.groupBy("__tm_src", "__tm_shard").agg(F.sum("size").alias("n")).orderBy("__tm_src", "__tm_shard").collect()
+    held = _dealt(rows, sources).groupBy("__tm_src", "__tm_shard").agg(F.sum("size").alias("n")).orderBy("__tm_src", "__tm_shard").collect()
     quota = _quotas(held, goal, block, max_epochs)
     quotas = spark.createDataFrame(
         [(int(r["__tm_src"]), int(r["__tm_shard"]), int(r["n"]), int(q)) for r, q in zip(held, quota, strict=True)],
         "__tm_src int, __tm_shard int, __tm_ring long, __tm_quota long",
     )
-    ring = Window.partitionBy("__tm_src", "__tm_shard").orderBy("__tm_h", "doc_id", "size")
-    placed = dealt.join(quotas, ["__tm_src", "__tm_shard"]).select(
+    return sources, quotas
+
+
+def _dealt(rows: DataFrame, sources: DataFrame) -> DataFrame:
+    met = rows.join(sources, rows["source"].eqNullSafe(F.col("__tm_source")))
+    return met.withColumn("__tm_shard", F.pmod("__tm_h", F.col("__tm_shards")).cast("int"))
+
+
+def _placed(rows: DataFrame, size: str, plan: tuple[DataFrame, DataFrame], seed: int, block: int) -> DataFrame:
+    """``rows`` (source, ``size``, __tm_h and whatever else they hold) with __tm_copies and __tm_arcs."""
+    sources, quotas = plan
+    ring = Window.partitionBy("__tm_src", "__tm_shard").orderBy("__tm_h", size)
+    n = F.col(size)
+    placed = _dealt(rows, sources).join(quotas, ["__tm_src", "__tm_shard"]).select(
         "*",
-        (F.sum("size").over(ring.rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")).alias("__tm_at"),
-        F.when(F.col("__tm_ring") > 0, F.floor(F.col("__tm_quota") / F.col("__tm_ring"))).otherwise(0).cast("long").alias("copies"),
+        (F.sum(size).over(ring.rowsBetween(Window.unboundedPreceding, 0)) - n).alias("__tm_at"),
+        F.when(F.col("__tm_ring") > 0, F.floor(F.col("__tm_quota") / F.col("__tm_ring"))).otherwise(0).cast("long").alias("__tm_copies"),
         F.when(
             F.col("__tm_ring") > 0,
             F.pmod(F.xxhash64(F.lit(seed), "__tm_src", "__tm_shard"), F.greatest(F.lit(1), F.floor(F.col("__tm_ring") / block))) * block,
         ).otherwise(0).cast("long").alias("__tm_from"),
     )
-    arc = F.col("__tm_quota") - F.col("copies") * F.col("__tm_ring")
+    arc = F.col("__tm_quota") - F.col("__tm_copies") * F.col("__tm_ring")
     begin, end = F.col("__tm_from"), F.col("__tm_from") + arc
 
     def part(shift):  # the arc, and the arc one round earlier, cut to the document's place
         a = F.greatest(F.lit(0), begin - shift - F.col("__tm_at"))
-        b = F.least(F.col("size"), end - shift - F.col("__tm_at"))
+        b = F.least(n, end - shift - F.col("__tm_at"))
         return F.struct(a.cast("long").alias("a"), F.greatest(a, b).cast("long").alias("b"))
 
-    arcs = placed.withColumn("__tm_p", part(F.lit(0))).withColumn("__tm_q", part(F.col("__tm_ring")))
-    length = lambda c: F.col(f"{c}.b") - F.col(f"{c}.a")
+    return placed.withColumn("__tm_arcs", F.filter(F.array(part(F.lit(0)), part(F.col("__tm_ring"))), lambda p: p["b"] > p["a"]))
+
+
+def mix(docs: DataFrame, seed: int = 7, block: int = BLOCK, max_epochs: int = MAX_EPOCHS, shard_words: int = SHARD_WORDS) -> DataFrame:
+    """doc_id, source, size, source_size, target, taken, copies and the arcs (from, to) in words that
+    the mix takes of each document beyond its whole copies: two at most, since a ring may close inside one."""
+    rows = materialize(sized(docs, seed), "mix-sizes")
+    arcs = _placed(rows, "size", _plan(rows, block, max_epochs, shard_words), seed, block)
+    cut = F.aggregate("__tm_arcs", F.lit(0).cast("long"), lambda n, p: n + p["b"] - p["a"])
     return arcs.select(
-        "doc_id", "source", "size", "source_size", "target",
-        (F.col("copies") * F.col("size") + length("__tm_p") + length("__tm_q")).cast("long").alias("taken"),
-        "copies", F.filter(F.array("__tm_p", "__tm_q"), lambda p: p["b"] > p["a"]).alias("arcs"),
+        "doc_id", "source", "size", F.col("__tm_source_size").alias("source_size"), F.col("__tm_target").alias("target"),
+        (F.col("__tm_copies") * F.col("size") + cut).cast("long").alias("taken"), F.col("__tm_copies").alias("copies"), F.col("__tm_arcs").alias("arcs"),
     )
 
 
@@ -154,17 +174,14 @@ def _quotas(held: list, goal: np.ndarray, block: int, max_epochs: int) -> np.nda
     return out
 
 
-def apply_mix(docs: DataFrame, **options) -> DataFrame:
+def apply_mix(docs: DataFrame, seed: int = 7, block: int = BLOCK, max_epochs: int = MAX_EPOCHS, shard_words: int = SHARD_WORDS) -> DataFrame:
     """``docs`` as the mix takes them: whole copies as rows of their own, arcs as rows cut at word
-    bounds (its words joined by single spaces). Rows that repeat an id and a size are taken alike, as the most taken of them."""
-    taken = mix(docs, **options).groupBy("doc_id", "size").agg(
-        F.max("copies").alias("__tm_copies"), F.max("arcs").alias("__tm_arcs")
-    )
-    taken = taken.where("__tm_copies > 0 or size(__tm_arcs) > 0").withColumnsRenamed({"doc_id": "__tm_id", "size": "__tm_size"})
-    size = F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD_SQL)), F.lit(0)).cast("long")
-    joined = docs.withColumn("__tm_n", size).join(taken, F.col("doc_id").eqNullSafe(F.col("__tm_id")) & (F.col("__tm_n") == F.col("__tm_size")))
+    bounds (its words joined by single spaces). The rows themselves go round the rings, so each has its own share,
+    also where rows repeat an id or have none; what the mix takes of each source is what ``mix`` reports."""
+    plan = _plan(materialize(sized(docs, seed), "mix-sizes"), block, max_epochs, shard_words)
+    placed = _placed(docs.withColumns({"__tm_n": _size(), "__tm_h": _hash(seed)}), "__tm_n", plan, seed, block)
     whole = F.array_repeat(F.struct(F.lit(0).cast("long").alias("a"), F.col("__tm_n").alias("b")), F.col("__tm_copies").cast("int"))
-    rows = joined.withColumn("__tm_piece", F.explode(F.concat(whole, "__tm_arcs")))
+    rows = placed.withColumn("__tm_piece", F.explode(F.concat(whole, "__tm_arcs")))
     cut = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(f"({WORD_SQL})"), F.lit(1)), (F.col("__tm_piece.a") + 1).cast("int"), (F.col("__tm_piece.b") - F.col("__tm_piece.a")).cast("int")), " ")
     is_whole = F.col("__tm_piece.b") - F.col("__tm_piece.a") == F.col("__tm_n")
     text = F.when(is_whole, F.col("text")).otherwise(cut)

@@ -25,13 +25,16 @@ ASCII_LOWER = str.maketrans(UPPER, LOWER)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share. Only where the session names none is a local one made."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder all executors share: the session's checkpoint folder, else the warehouse. A folder of one machine is made only
+    in local mode, where driver and executors are one process; a cluster without a shared folder is an error."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if named:
         return named.rstrip("/")
-    spark_dir = spark.sparkContext.getCheckpointDir()
-    if spark_dir:
-        return spark_dir.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        house = spark.conf.get("spark.sql.warehouse.dir")
+        if house.startswith("file:"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        return house.rstrip("/")
     made = tempfile.mkdtemp(prefix="treematch-")
     spark.sparkContext.setCheckpointDir(made)
     return f"file://{made}"
@@ -45,6 +48,19 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+HOT_LINES = 1000
+
+
+def join_lines(rows: DataFrame, lines: DataFrame, key: str, total: int) -> DataFrame:
+    """``rows`` with the line of their ``key``; ``lines`` has one per key and its number of rows in ``__tm_rows``, ``total`` is the
+    number of rows. Keys with more than a thousandth of all rows, so fewer than ``HOT_LINES``, have their lines broadcast and
+    their rows stay where they are; the other rows meet their lines by a shuffle. So no task gets a hot key's rows."""
+    hot = F.col("__tm_rows") * HOT_LINES > F.lit(total)
+    few, many = F.broadcast(lines.where(hot).drop("__tm_rows")), lines.where(~hot).drop("__tm_rows")
+    cold = rows.join(F.broadcast(lines.where(hot).select(key)), key, "left_anti").join(many, key)
+    return cold.unionByName(rows.join(few, key))
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-case A-Z only; null counts as empty."""
     return F.translate(F.coalesce(c, F.lit("")), UPPER, LOWER)

@@ -127,13 +127,17 @@ def _measure(model_path: str):
                     column.append(value)
             kinds = [pa.int64(), pa.string(), *[pa.int64()] * 6, *[pa.float64()] * 3]
             names = [c.split()[0] for c in _COUNTS.split(", ")]
-            yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(out, kinds, strict=True)], names)
+            columns = [pa.array(v, k) for v, k in zip(out, kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays(columns + batch.columns[3:], names + batch.schema.names[3:])
 
     return run
 
 
-def measure(docs: DataFrame, model: str) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long"), "text", F.col("lang").cast("string")).mapInArrow(_measure(model), _COUNTS)
+def measure(docs: DataFrame, model: str, carry: list[str] | None = None) -> DataFrame:
+    """Counts and measures of every row, and the columns ``carry`` as they are."""
+    carry = carry or []
+    rows = docs.select(F.col("doc_id").cast("long"), "text", F.col("lang").cast("string"), *carry)
+    return rows.mapInArrow(_measure(model), ", ".join([_COUNTS, *(f"{c} {rows.schema[c].dataType.simpleString()}" for c in carry)]))
 
 
 def _bands(sound: DataFrame) -> DataFrame:
@@ -162,9 +166,9 @@ def _residual():
     return (F.col("__tm_h") - F.col("intercept") - F.col("slope") * F.col("__tm_ln")) * F.least(F.lit(1.0), F.sqrt(F.col("n_tokens") / SHORT))
 
 
-def judge(docs: DataFrame, model: str, deviations: float = DEVIATIONS) -> DataFrame:
-    """Counts, measures, base_failed and kept for every row of ``docs``."""
-    rows = materialize(measure(docs, model), "fertility")
+def judge(docs: DataFrame, model: str, carry: list[str] | None = None, deviations: float = DEVIATIONS) -> DataFrame:
+    """Counts, measures, base_failed and kept for every row of ``docs``, and the columns ``carry``."""
+    rows = materialize(measure(docs, model, carry), "fertility")
     base_failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     columns = [*rows.columns, "base_failed"]
     tokens = F.greatest(F.col("n_tokens"), F.lit(2))
@@ -183,8 +187,10 @@ def judge(docs: DataFrame, model: str, deviations: float = DEVIATIONS) -> DataFr
 
 
 def keep_good(docs: DataFrame, model: str) -> DataFrame:
-    """The rows of ``docs`` that are kept. The verdict is a function of the row's id and counts, so the ids that go are
-    taken out by an anti-join; where rows repeat an id, all of them must fail for the id to go."""
-    verdicts = judge(docs, model).groupBy(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("__tm_key")).agg(F.max("kept").alias("__tm_kept"))
-    key = F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("__tm_key")
-    return docs.select("*", key).join(verdicts.where(~F.col("__tm_kept")), "__tm_key", "left_anti").select(*docs.columns)
+    """The rows of ``docs`` that are kept. A verdict is a function of a row's language and text, which its key hashes (the id only
+    spreads copies); so every row has its own verdict, whatever other rows of its id have."""
+    shown = lambda c: F.coalesce(F.concat(F.length(c).cast("string"), F.lit(":"), c), F.lit("-"))
+    key = F.unhex(F.md5(F.concat(*(shown(F.col(c).cast("string")) for c in ("doc_id", "lang", "text"))).cast("binary")))
+    keyed = docs.withColumn("__tm_key", key)
+    gone = judge(keyed, model, ["__tm_key"]).where(~F.col("kept")).select("__tm_key").distinct()
+    return keyed.join(gone, "__tm_key", "left_anti").select(*docs.columns)

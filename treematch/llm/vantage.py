@@ -28,14 +28,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import byte_words, materialize, slices
+from treematch.llm.common import byte_words, join_lines, materialize, slices
 
 SHINGLE = 4
 RADIUS = 4
 SEED = 42
-FIT_SAMPLE = 20_000
+FIT_SAMPLE, LEAST_SAMPLE = 1 << 20, 20_000
 SHARD_POINTS = 16_384
-MIN_DEPTH, MAX_DEPTH = 4, 14
+MIN_DEPTH = 4
+MOST_TASKS = 20_000
 FEW = 96
 _LOW = np.uint64(0xFFFFFFFF)
 _MASKS = (_LOW, _LOW << np.uint64(32))
@@ -54,7 +55,11 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     else:
         cuts = [-1, *(i for i, c in enumerate(data) if c == 32), len(data)] if len(words) < 8 else np.concatenate([[-1], np.flatnonzero(np.frombuffer(data, np.uint8) == 32), [len(data)]]).tolist()
         hashes = [digest(data[a + 1 : b], SEED) for a, b in zip(cuts, cuts[shingle:], strict=False)]
-    h = np.array(hashes, np.uint64)
+    return majority(np.array(hashes, np.uint64))
+
+
+def majority(h: np.ndarray) -> int:
+    """The bits that over half the hashes have."""
     ones = np.zeros(64, np.int64)
     for at in range(0, len(h), 1 << 16):
         part = h[at : at + (1 << 16)]
@@ -62,15 +67,17 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     return int(np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id and fp (the 64 bits as a signed long)."""
+def fingerprints(docs: DataFrame, shingle: int = SHINGLE, carry: list[str] | None = None) -> DataFrame:
+    """doc_id and fp (the 64 bits as a signed long), and the columns ``carry`` as they are."""
+    carry = carry or []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             fp = np.array([fingerprint(t, shingle) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp), *batch.columns[2:]], ["doc_id", "fp", *carry])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp long")
+    rows = docs.select(F.col("doc_id").cast("long"), "text", *carry)
+    return rows.mapInArrow(run, ", ".join(["doc_id long, fp long", *(f"{c} {rows.schema[c].dataType.simpleString()}" for c in carry)]))
 
 
 def _distance(x: np.ndarray, v: np.uint64, mask: np.uint64) -> np.ndarray:
@@ -242,10 +249,13 @@ def link_shard(points: np.ndarray, lives: np.ndarray, half: np.uint64, radius: i
     return points[moved], points[roots[moved]]
 
 
-def _links(points: DataFrame, n: int, radius: int) -> DataFrame:
+def links(points: DataFrame, n: int, radius: int) -> DataFrame:
     """Forest edges (a, b) of all shards over the distinct fingerprints ``points`` (fp)."""
-    depth = min(MAX_DEPTH, max(MIN_DEPTH, int(np.ceil(np.log2(max(1, n / SHARD_POINTS))))))
-    sample = points.orderBy(F.xxhash64("fp"), "fp").limit(FIT_SAMPLE).toPandas()["fp"].to_numpy(np.int64).view(np.uint64)
+    depth = max(MIN_DEPTH, int(np.ceil(np.log2(max(1, n / SHARD_POINTS)))))
+    size = min(FIT_SAMPLE, max(LEAST_SAMPLE, 16 << depth))
+    # A share of the points by a hash, some ``size`` of them, so no more than that leaves the executors.
+    chosen = points.where(F.pmod(F.xxhash64("fp", F.lit(3)), F.lit(1 << 40)) < int((1 << 40) * min(1.0, size / max(1, n))))
+    sample = np.sort(chosen.toPandas()["fp"].to_numpy(np.int64).view(np.uint64))
     trees = [fit_tree(sample, mask, radius, depth, np.random.default_rng(k)) for k, mask in enumerate(_MASKS)]
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -261,7 +271,10 @@ def _links(points: DataFrame, n: int, radius: int) -> DataFrame:
         a, b = link_shard(table.column("fp").to_numpy().view(np.uint64)[order], table.column("lives").to_numpy(zero_copy_only=False)[order], half, radius)
         return pa.table({"a": pa.array(a.view(np.int64)), "b": pa.array(b.view(np.int64))})
 
-    return points.mapInArrow(deal, "shard int, lives boolean, fp long").groupBy("shard").applyInArrow(match, "a long, b long")
+    dealt = points.mapInArrow(deal, "shard int, lives boolean, fp long")
+    # Matching costs CPU, not bytes, so the number of tasks is named: as many as shards, within reason.
+    parts = max(points.sparkSession.sparkContext.defaultParallelism, min(2 << depth, MOST_TASKS))
+    return dealt.repartition(parts, "shard").groupBy("shard").applyInArrow(match, "a long, b long")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -269,47 +282,49 @@ def components(edges: DataFrame) -> DataFrame:
     components: every neighbour above a node is hung on the least node around it; then every neighbour below. Edges
     never grow in number, and the rounds needed grow with the log of a component's width."""
 
-    def star(pairs: DataFrame) -> DataFrame:
-        least = pairs.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-        return pairs.join(least, "u")
+    def star(pairs: DataFrame, total: int) -> DataFrame:
+        least = pairs.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"), F.count(F.lit(1)).alias("__tm_rows"))
+        return join_lines(pairs, least, "u", total)
 
     edges = materialize(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    if edges.isEmpty():
+    n = edges.count()
+    if not n:
         return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
     state = None
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = star(both).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        down = star(large)
+        large = star(both, 2 * n).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        down = star(large, n)
         small = down.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
         edges = materialize(small.where("u <> v").distinct(), "edges")
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == state:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        state = now
+        state, n = now, now[0]
 
 
 def cluster(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
     """doc_id, fp, component_id for every row of ``docs``."""
     rows = materialize(fingerprints(docs, shingle), "fingerprints")
-    points = materialize(rows.groupBy("fp").agg(F.min("doc_id").alias("least")), "points")
+    points = materialize(rows.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("rows")), "points")
     n = points.count()
-    roots = components(_links(points.select("fp"), n, radius)).withColumnsRenamed({"node": "fp"})
-    rooted = points.join(roots, "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    first = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_point = rooted.select("fp", "root").join(first, "root").select("fp", "component_id")
-    return rows.join(of_point, "fp").select("doc_id", "fp", "component_id")
+    roots = components(links(points.select("fp"), n, radius)).withColumnsRenamed({"node": "fp"})
+    rooted = materialize(points.join(roots, "fp", "left").select("fp", "least", "rows", F.coalesce("root", "fp").alias("root")), "rooted")
+    first = rooted.groupBy("root").agg(F.min("least").alias("component_id"), F.count(F.lit(1)).alias("__tm_rows"))
+    of_point = join_lines(rooted.select("fp", "root", "rows"), first, "root", n).select("fp", "component_id", F.col("rows").alias("__tm_rows"))
+    total = rows.count()
+    return join_lines(rows, of_point, "fp", total).select("doc_id", "fp", "component_id")
 
 
 def keep_first(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
-    """The rows of ``docs`` whose id is their component's; rows of null ids stay, as nothing names them. Of rows that repeat both id and
-    text one stays; the ids that repeat are told from the narrow result, so that other rows are not compared."""
-    found = materialize(cluster(docs, radius, shingle), "clusters")
-    gone = found.where("component_id <> doc_id").select(F.col("doc_id").alias("__tm_id")).distinct()
-    here = docs["doc_id"] == F.col("__tm_id")
-    kept = docs.join(gone, here, "left_anti")
-    twice = found.where("doc_id = component_id").groupBy(F.col("doc_id").alias("__tm_id")).agg(F.count(F.lit(1)).alias("__tm_n")).where("__tm_n > 1").select("__tm_id")
-    if twice.isEmpty():
-        return kept.select(*docs.columns)
-    again = kept.join(twice, here, "left_semi").dropDuplicates(["doc_id", "text"])
-    return kept.join(twice, here, "left_anti").select(*docs.columns).unionByName(again.select(*docs.columns))
+    """One row of every component stays: of its rows the one of the least id (null ids last), of rows that repeat that id the one of the
+    least text hash, of rows that repeat both any one. Decided by row: the key is the id and the text."""
+    shown = F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.lit(":"), F.coalesce("text", F.lit("")))
+    keyed = docs.withColumn("__tm_key", F.unhex(F.md5(shown.cast("binary"))))
+    rows = materialize(fingerprints(keyed, shingle, ["__tm_key"]), "fingerprints")
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("__tm_key").alias("key")))
+    points = materialize(rows.groupBy("fp").agg(least.alias("least")), "points")
+    roots = components(links(points.select("fp"), points.count(), radius)).withColumnsRenamed({"node": "fp"})
+    firsts = points.join(roots, "fp", "left").groupBy(F.coalesce("root", "fp").alias("root")).agg(F.min("least").alias("least"))
+    stays = firsts.select(F.col("least.key").alias("__tm_key"))
+    return keyed.join(stays, "__tm_key", "left_semi").dropDuplicates(["__tm_key"]).select(*docs.columns)
