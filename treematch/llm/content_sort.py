@@ -1,10 +1,12 @@
 """Exact duplicates by sorting contents (DataFrame functions only).
 
-The normalised bytes of every text (A-Z lower-cased) are range-partitioned by splitters over their start that Spark
-samples, each partition is sorted externally, and neighbours with wholly equal bytes form a run.
-The range key ends in a salt taken from the row's id, so a text that a third of all rows share is
-spread over many ranges; each (text, salt) run is reduced to one line first, and only those lines meet
-by SHA-256 to settle groups that span several salts.
+The normalised texts (A-Z lower-cased) are range-partitioned by splitters that Spark samples, each partition is sorted externally,
+and neighbours that are equal as a whole form a run; the run's row of the largest id stays. Splitters are samples of a bounded
+start of the text and its hash, so that they stay small; equal texts agree in both, hence lie in one range, side by side.
+
+A text with more than a ten-thousandth of all rows (and more than ``LEAST_HOT``) is hot: fewer than ``HOT`` texts, told by a count of
+hashes before the sort. Only hot texts get a salt as a last part of the range key, one for each such share of rows, so they spread over
+ranges; the heads of their runs (at most 2 * ``HOT`` rows) meet in a second sort and are compared as a whole again. No hash ever decides.
 
 Defined results: null text = empty text; all empty texts are one group; rows that repeat an id are
 separate rows (one of them stays); null ids lose against any id; an empty table gives no rows.
@@ -12,69 +14,84 @@ separate rows (one of them stays); null ids lose against any id; an empty table
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from treematch.llm.common import ascii_lower, materialize
 
-SALTS = 1024
+HOT = 10_000
+LEAST_HOT = 64
 PREFIX = 32
 
 
+def _id_order() -> Column:
+    return F.col("__tm_id").desc_nulls_last()
+
+
+def _hot(docs: DataFrame) -> DataFrame:
+    """Hash and number of salts of every hot text: one line for a ten-thousandth of all rows or more, so fewer than ``HOT``."""
+    counts = docs.select(F.xxhash64(ascii_lower(F.col("text"))).alias("__tm_hash")).groupBy("__tm_hash").agg(F.count(F.lit(1)).alias("__tm_n"))
+    counts = materialize(counts.where(F.col("__tm_n") > LEAST_HOT), "content-counts")
+    share = F.greatest(F.lit(LEAST_HOT), F.floor(F.lit(docs.count()) / HOT))
+    return counts.where(F.col("__tm_n") > share).select("__tm_hash", F.ceil(F.col("__tm_n") / share).cast("long").alias("__tm_salts"))
+
+
 def _runs(docs: DataFrame, carry: list[str]) -> DataFrame:
-    """Rows with the place and size of their (text, salt) run; the largest id comes first."""
-    keyed = docs.select(
-        *carry,
-        F.col("doc_id").alias("__tm_id"),
-        ascii_lower(F.col("text")).alias("__tm_norm"),
-        F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(SALTS)).cast("int").alias("__tm_salt"),
-    )
-    # Splitters are samples of a bounded prefix (with a hash, for texts that begin alike), as whole texts would gather at the driver.
-    # They are part of the window's keys, so the window adds no exchange of its own and compares the whole texts of neighbours.
-    cut = ["__tm_start", "__tm_hash", "__tm_salt"]
+    """Rows with the place, largest id and size of their run; heads of hot texts carry the text, ``__tm_hot`` (null for others)."""
+    norm = ascii_lower(F.col("text"))
+    keyed = docs.select(*carry, F.col("doc_id").alias("__tm_id"), norm.alias("__tm_norm"), F.monotonically_increasing_id().alias("__tm_row"))
     keyed = keyed.withColumns({"__tm_start": F.substring("__tm_norm", 1, PREFIX), "__tm_hash": F.xxhash64("__tm_norm")})
-    ranged = keyed.repartitionByRange(*cut)
+    spread = keyed.join(F.broadcast(_hot(docs)), "__tm_hash", "left")
+    spread = spread.withColumn("__tm_salt", F.coalesce(F.pmod(F.xxhash64("__tm_row"), F.col("__tm_salts")), F.lit(0)).cast("int"))
+    # The range key is part of the window's keys, so the window adds no exchange of its own and compares the whole texts of neighbours.
+    cut = ["__tm_start", "__tm_hash", "__tm_salt"]
     same = Window.partitionBy(*cut, "__tm_norm")
-    return ranged.select(
+    place = F.row_number().over(same.orderBy(_id_order()))
+    return spread.repartitionByRange(*cut).select(
         *carry,
         "__tm_id",
         "__tm_salt",
-        F.row_number().over(same.orderBy(F.col("__tm_id").desc_nulls_last())).alias("__tm_rn"),
+        place.alias("__tm_rn"),
         F.max("__tm_id").over(same).alias("__tm_top"),
         F.count(F.lit(1)).over(same).alias("__tm_n"),
-        F.sha2(F.col("__tm_norm").cast("binary"), 256).alias("__tm_sha"),
+        F.when(F.col("__tm_salts").isNotNull(), F.col("__tm_norm")).alias("__tm_hot"),
+        "__tm_norm",
     )
 
 
-def _groups(runs: DataFrame) -> DataFrame:
-    """One line per (text, salt) of the texts that span several salts: the whole group's figures."""
-    heads = runs.where("__tm_rn = 1").groupBy("__tm_sha").agg(
-        F.max("__tm_top").alias("__tm_gtop"),
-        F.sum("__tm_n").alias("__tm_gn"),
-        F.collect_set("__tm_salt").alias("__tm_salts"),
-        F.min_by("__tm_salt", F.struct(F.col("__tm_top").isNull(), -F.col("__tm_top"), F.col("__tm_salt"))).alias("__tm_gsalt"),
-    )
-    return heads.where(F.size("__tm_salts") > 1).select(
-        "__tm_sha", "__tm_gtop", "__tm_gn", "__tm_gsalt", F.explode("__tm_salts").alias("__tm_salt")
+def _whole(heads: DataFrame) -> DataFrame:
+    """Heads of hot texts with the place, largest id and size of the whole group."""
+    same = Window.partitionBy("__tm_hot")
+    return heads.select(
+        "*",
+        F.row_number().over(same.orderBy(F.col("__tm_top").desc_nulls_last(), "__tm_salt")).alias("__tm_grn"),
+        F.max("__tm_top").over(same).alias("__tm_gtop"),
+        F.sum("__tm_n").over(same).alias("__tm_gn"),
     )
 
 
 def mark_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 for every row of ``docs``."""
-    runs = materialize(_runs(docs, ["doc_id"]), "content-runs")
-    return runs.join(_groups(runs), ["__tm_sha", "__tm_salt"], "left").select(
+    runs = _runs(docs, ["doc_id"]).withColumns({
+        "__tm_sha": F.sha2(F.col("__tm_norm").cast("binary"), 256),
+        "__tm_split": F.col("__tm_hot").isNotNull(),
+        "__tm_hot": F.when(F.col("__tm_rn") == 1, F.col("__tm_hot")),
+    })
+    runs = materialize(runs.drop("__tm_norm", "__tm_id"), "content-runs")
+    heads = _whole(runs.where("__tm_split and __tm_rn = 1")).select("__tm_sha", "__tm_salt", F.lit(True).alias("__tm_split"), "__tm_grn", "__tm_gtop", "__tm_gn")
+    # A hot run's rows learn of their group by its digest and salt; a group's figures come from whole texts.
+    met = runs.join(F.broadcast(heads), ["__tm_sha", "__tm_salt", "__tm_split"], "left")
+    return met.select(
         "doc_id",
-        F.coalesce("__tm_gtop", "__tm_top").alias("keep_id"),
-        F.coalesce("__tm_gn", "__tm_n").cast("long").alias("group_size"),
-        ((F.col("__tm_rn") == 1) & F.coalesce(F.col("__tm_gsalt") == F.col("__tm_salt"), F.lit(True))).alias("kept"),
+        F.when(F.col("__tm_split"), F.col("__tm_gtop")).otherwise(F.col("__tm_top")).alias("keep_id"),
+        F.when(F.col("__tm_split"), F.col("__tm_gn")).otherwise(F.col("__tm_n")).cast("long").alias("group_size"),
+        ((F.col("__tm_rn") == 1) & (~F.col("__tm_split") | (F.col("__tm_grn") == 1))).alias("kept"),
         F.col("__tm_sha").alias("text_sha256"),
     )
 
 
 def drop_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that stay, all columns kept. A first pass without texts settles which
-    (text, salt) lines lose against another salt; they are few, and the second pass drops them."""
-    lines = materialize(_runs(docs, []).where("__tm_rn = 1").select("__tm_sha", "__tm_salt", "__tm_top", "__tm_n", "__tm_rn"), "content-lines")
-    losers = _groups(lines).where("__tm_salt <> __tm_gsalt").select("__tm_sha", "__tm_salt")
-    first = _runs(docs, docs.columns).where("__tm_rn = 1")
-    return first.join(losers, ["__tm_sha", "__tm_salt"], "left_anti").select(*docs.columns)
+    """The rows of ``docs`` that stay, all columns kept. Texts are shuffled once; the heads of runs are written, and those of hot texts meet."""
+    heads = materialize(_runs(docs, docs.columns).where("__tm_rn = 1").drop("__tm_norm"), "content-heads")
+    hot = _whole(heads.where("__tm_hot is not null")).where("__tm_grn = 1")
+    return heads.where("__tm_hot is null").select(*docs.columns).unionByName(hot.select(*docs.columns))
