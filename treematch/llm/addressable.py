@@ -89,8 +89,38 @@ class Block:
             value = level
         return value
 
+    def _rank(self, level: int, i: int) -> int:
+        """Continuing ids of a level before place ``i``: a directory entry and the set bits of at most ``STEP`` / 8 bytes."""
+        _, bitmap, marks = self.levels[level]
+        if not len(marks):
+            return 0
+        first = min(i // STEP, len(marks) - 1)
+        inside = bitmap[first * STEP >> 3 : i >> 3]
+        tail = bin(int(bitmap[i >> 3]) & ((1 << (i & 7)) - 1)).count("1") if i & 7 else 0
+        return int(marks[first]) + int(_BITS[inside].sum()) + tail
+
+    def range(self, a: int, b: int) -> np.ndarray:
+        """Tokens ``a`` to ``b`` (exclusive): on every level the ids that go on lie together, from the rank of the first to that of the last;
+        nothing else is read."""
+        if not 0 <= a <= b <= self.n_tokens:
+            raise IndexError((a, b))
+        spans = []
+        for level in range(len(self.levels)):
+            spans.append((a, b))
+            a, b = self._rank(level, a), self._rank(level, b)
+            if a == b:
+                break
+        value = np.zeros(0, np.uint32)
+        for (chunks, bitmap, _), (a, b) in zip(reversed(self.levels[: len(spans)]), reversed(spans), strict=True):
+            level = chunks[a:b].astype(np.uint32)
+            if len(value):
+                more = np.unpackbits(bitmap[a >> 3 : -(-b // 8)], bitorder="little")[a & 7 : (a & 7) + b - a].view(bool)
+                level[more] |= value << 8
+            value = level
+        return value
+
     def document(self, k: int) -> np.ndarray:
-        return self.all()[int(self.ends[k - 1]) if k else 0 : int(self.ends[k])]
+        return self.range(int(self.ends[k - 1]) if k else 0, int(self.ends[k]))
 
 
 _BLOCKS = "part int, seq int, n_docs long, n_tokens long, doc_ids array<long>, block binary"

@@ -42,9 +42,7 @@ def _load(path: str):
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
-    tokenizer = Tokenizer.from_file(path)
-    tokenizer.encode_special_tokens = True  # special tokens' strings in a text are ordinary text
-    return tokenizer
+    return Tokenizer.from_file(path)
 
 
 class _Pieces:
@@ -59,8 +57,12 @@ class _Pieces:
             spelled = piece if piece.isascii() and piece.isalnum() else "".join(letters[b] for b in piece.encode())
             return array("I", [t.id for t in model.tokenize(spelled)]).tobytes()
 
+        # A text with the string of an added token goes to the tokenizer as a whole.
+        added = [re.escape(t.content) for t in tokenizer.get_added_tokens_decoder().values() if t.content]
+        self.special = re.compile("|".join(sorted(added, key=len, reverse=True)) or r"(?!)").search
+        self.whole = lambda text: np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         self.pieces = Memo(of_piece, 200_000).__getitem__
-        self.units = Memo(lambda unit: np.array(tokenizer.encode(unit, add_special_tokens=False).ids, "<u4").tobytes(), 20_000).__getitem__
+        self.units = Memo(self.whole, 20_000).__getitem__
 
 
 @lru_cache(maxsize=2)
@@ -76,6 +78,8 @@ def word_encoder(path: str) -> Callable[[str | None], bytes]:
     def encode(text: str | None) -> bytes:
         if not text:
             return b""
+        if memo.special(text):
+            return memo.whole(text)
         if _SIMPLE.fullmatch(text):
             return b"".join(map(memo.pieces, _WORD_PIECES.findall(text.lower())))
         return b"".join(map(memo.units, text.split(" ")))
@@ -90,6 +94,8 @@ def byte_encoder(path: str) -> Callable[[str | None], bytes]:
     def encode(text: str | None) -> bytes:
         if not text:
             return b""
+        if memo.special(text):
+            return memo.whole(text)
         if _SIMPLE.fullmatch(text):
             return b"".join(map(memo.pieces, _BYTE_PIECES.findall(text)))
         return b"".join(map(memo.units, _UNITS.findall(text)))
