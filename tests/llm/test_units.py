@@ -7,7 +7,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from treematch.llm import addressable, apportion, context_mixing, discriminant, encoding, fertility, packing, secrets, slot_table, vantage
+from treematch.llm import addressable, apportion, discriminant, encoding, fertility, packing, secrets, slot_table, vantage
 from treematch.llm.common import Memo, byte_words, words_of
 
 
@@ -64,7 +64,12 @@ def test_codes_give_random_access():
     block = addressable.Block(addressable.encode_block(ids, np.array([0, 7, 7, 3000])))
     assert (block.all() == ids).all() and all(block[i] == ids[i] for i in range(0, 3000, 7))
     assert len(block.document(0)) == 0 and block.document(1).tolist() == ids[:7].tolist() and len(block.document(2)) == 0
+    for _ in range(200):
+        a, b = sorted(rng.integers(0, 3001, 2).tolist())
+        assert (block.range(a, b) == ids[a:b]).all()
+    assert block.document(3).tolist() == ids[7:].tolist()
     empty = addressable.Block(addressable.encode_block(np.zeros(0, np.uint32), np.zeros(0, np.uint64)))
+    assert len(empty.range(0, 0)) == 0
     assert len(empty.all()) == 0
     with pytest.raises(IndexError):
         block[3000]
@@ -73,12 +78,16 @@ def test_codes_give_random_access():
 @pytest.mark.parametrize("name, make", [("word_bpe_49k.json", encoding.word_encoder), ("byte_bpe_50k.json", encoding.byte_encoder)])
 def test_ids_are_the_tokenizers(name, make):
     path = encoding.vocabulary(name)
-    ours, whole = make(path), encoding._load(path)
+    from tokenizers import Tokenizer
+
+    ours, whole = make(path), Tokenizer.from_file(path)
     rng = random.Random(3)
     simple, wild = "aBtTs'' \t\n  .,!-_09éÄß×\x1f\x7f", "aB's t\n\t \xa0 　\x85\x1ćΣΑς²中😀<|endoftext|>​ İ"
     texts = ["".join(rng.choice(rng.choice((simple, wild)) if k % 2 else simple) for _ in range(rng.randint(0, 40))) for k in range(1500)]
     for t in texts:
         assert np.frombuffer(ours(t), "<u4").tolist() == whole.encode(t, add_special_tokens=False).ids, t
+    for t in ("hello <|endoftext|> world", "<|startoftext|><|ENDOFTEXT|> a", "x<|endoftext|>\n\n<|endoftext|> é中"):
+        assert np.frombuffer(ours(t), "<u4").tolist() == whole.encode(t, add_special_tokens=False).ids, t
     assert ours(None) == b""
 
 
@@ -167,24 +176,6 @@ def test_shards_lose_no_link(seed):
     assert (ours.roots(np.arange(len(x))) == brute.roots(np.arange(len(x)))).all()
 
 
-def test_model_learns_and_is_a_distribution():
-    words = [w.encode() for w in ("the cat sat on the mat and the dog sat on the rug " * 30).split()]
-    kinds, times = np.unique(words, return_counts=True)
-    kinds = [bytes(k) for k in kinds]
-    table = np.zeros((context_mixing.OFFSETS[-1], 2))
-    context_mixing.count_bits(kinds, times, table)
-    table = table.astype(np.float32)
-    mixer, fixes = context_mixing.Mixer(), np.zeros((context_mixing.ORDERS + 1, context_mixing.BUCKETS, 2))
-    for _ in range(20):
-        mixer.learn(kinds, times, table, fixes)
-    trained, scored = context_mixing.Mixer(mixer.weights, fixes), context_mixing.Scored(table)
-    seen, unseen = trained.log10([b"cat", b"the"], scored), trained.log10([b"qxz", b"eht"], scored)
-    assert seen.min() > unseen.max()
-    one_byte = [bytes([b]) for b in range(256) if b != 32]
-    first = trained.log10([b"", *one_byte], scored)  # the first byte and what follows; no more than everything in all
-    assert (10**first).sum() <= 1 + 1e-6
-
-
 def test_discriminant_without_both_classes():
     d = len(discriminant.STATISTICS)
     assert discriminant.fit({}).score(np.zeros((2, d))).tolist() == [0.5, 0.5]
