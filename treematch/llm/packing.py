@@ -10,6 +10,9 @@ each group:
   waste first, of any number of pieces; a branch is cut when its waste can no longer beat the incumbent. ``nodes`` and two more for
   each sequence limit the search, the incumbent stands when they run out.
 
+* where a gap is still left, the emptiest sequences and some others are opened and completed again, tens to hundreds at a time, in
+  which the search can reach the end.
+
 Lengths are few, so the search works on counts by length and not on pieces.
 
 Defined results: a null or empty text is a piece of the end id alone; rows that repeat an id are separate
@@ -33,6 +36,8 @@ from treematch.llm.encoding import byte_encoder
 ROOM = 2048
 GROUP = 20_000
 NODES = 20_000
+REOPEN = (30, 100, 300)  # sequences that are opened again at a time
+ROUNDS = 3
 
 
 def cut(n: int, room: int = ROOM) -> list[tuple[int, int]]:
@@ -194,6 +199,23 @@ def complete_bins(lengths: list[int], room: int = ROOM, nodes: int = NODES) -> l
         waste += room - sum(chosen)
 
 
+def reopened(bins: list[list[int]], room: int = ROOM, nodes: int = NODES, rounds: int = ROUNDS) -> list[list[int]]:
+    """``bins`` again, as long as a gap to the bound is left: the emptiest sequences and as many others, drawn by a fixed seed, are opened and
+    completed anew, some tens at first, then hundreds; what needs fewer sequences stays."""
+    bound, rng = lower_bound([n for b in bins for n in b], room), np.random.default_rng(7)
+    for size in REOPEN * rounds:
+        if len(bins) <= bound:
+            break
+        bins = sorted(bins, key=sum)
+        worst = min(size // 2, len(bins))
+        others = rng.choice(len(bins) - worst, min(size - worst, len(bins) - worst), replace=False) + worst
+        picked = {*range(worst), *others.tolist()}
+        new = complete_bins([n for k in sorted(picked) for n in bins[k]], room, nodes)
+        if len(new) < len(picked):
+            bins = [b for k, b in enumerate(bins) if k not in picked] + new
+    return bins
+
+
 def pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, room: int = ROOM) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 for every piece of every document."""
 
@@ -220,7 +242,7 @@ def _pack_group(room: int, nodes: int):
         for k in range(len(length) - 1, -1, -1):
             at.setdefault(length[k], []).append(k)
         sequence, offset = np.zeros(len(length), np.int64), np.zeros(len(length), np.int64)
-        for b, members in enumerate(complete_bins(length, room, nodes)):
+        for b, members in enumerate(reopened(complete_bins(length, room, nodes), room, nodes)):
             place = 0
             for n in members:
                 k = at[n].pop()
