@@ -21,6 +21,8 @@ SAMPLE = [
     "region_predicates", "enum_b1", "enum_a1", "enum_a2", "enum_t1", "enum_x_repeated_label", "enum_x_wildcard", "enum_x_anchored", "members_x_nav", "hybrid_members_t1", "count_a1", "hub_count",
     "roles_b_items_grouped", "roles_a_both_optional", "or_and", "hidden_return", "sibling_step", "value_quality", "total_effects_same_label", "outermost_by_join", "match_many", "skip_index", "as_tree", "with_values",
     "bl_leaf_label_t1", "bl_outer_join_e", "bl_post_group", "bl_stream_single", "measure_path_matches_t1", "measure_members_t1", "stream_match_t1", "stream_session", "sql_match_pattern", "join_asof", "join_interval_bins", "agg_cube", "fn_label_path",
+    "scale_enum_a2", "scale_leaf_label_t1", "enum_h_orders", "early_emit_h_items", "early_emit_joins_t1", "measure_memory_a1", "measure_memory_h_orders", "existence_only_off_a_leaf_only", "stack_encoding",
+    "measure_role_outputs_a", "measure_complexity", "bl_two_phase_t2", "bl_leaf_label_a3", "stream_once", "stream_static_join", "stream_foreach_batch_json", "sink_csv", "udf_decode_label", "udaf_fingerprint", "agg_grouping_sets", "xml_records", "xml_nodes_strict",
 ]
 
 

@@ -61,10 +61,30 @@ def member_counts(nodes: DataFrame, p: Pattern) -> DataFrame:
     return plain.join(both, "q", "left").select("q", "members", F.coalesce("with_prefix", F.lit(0)).cast("long").alias("with_prefix"))
 
 
-def memory(nodes: DataFrame, p: Pattern) -> DataFrame:
+def replicate(nodes: DataFrame, copies: int) -> DataFrame:
+    """Every document ``copies`` times, under ids of their own."""
+    return nodes.withColumn("__c", F.explode(F.sequence(F.lit(0), F.lit(copies - 1)))).withColumn("doc_id", F.col("doc_id") * copies + F.col("__c")).drop("__c")
+
+
+def scaled_counts(nodes: DataFrame, p: Pattern, method, scales: tuple[int, ...] = (1, 2, 3, 4, 5)) -> DataFrame:
+    """Answers over the documents times each scale: one run of ``method`` over all scales' copies side by side."""
+    total = sum(scales)
+    copies = [(s, k) for s in scales for k in range(s)]
+    which = F.array(*(F.struct(F.lit(j).alias("j"), F.lit(s).alias("s")) for j, (s, _) in enumerate(copies)))
+    spread = nodes.withColumn("__c", F.explode(which)).withColumn("doc_id", F.col("doc_id") * total + F.col("__c.j")).drop("__c")
+    scale = F.element_at(F.array(*(F.lit(s) for s, _ in copies)), (F.pmod("doc_id", F.lit(total)) + 1).cast("int"))
+    return method(spread, p).groupBy(scale.cast("long").alias("scale")).agg(F.count(F.lit(1)).alias("tuples"))
+
+
+def role_outputs(nodes: DataFrame, patterns: dict[str, Pattern]) -> DataFrame:
+    """Tuples of each pattern, to set output against time."""
+    return reduce(DataFrame.unionByName, (_labelled(enumerate_pattern(nodes, p).agg(F.count(F.lit(1)).alias("tuples")), name=k) for k, p in patterns.items()))
+
+
+def memory(nodes: DataFrame, p: Pattern, engine: str = "window") -> DataFrame:
     """Most members alive at once: all of the largest document, or those of the largest fragment with early emission."""
-    held = Members(nodes, p, prefix=True).long()
-    where = fragments(nodes, p).select("doc_id", "node_id", "frag_id")
+    held = Members(nodes, p, engine, prefix=True).long()
+    where = fragments(nodes, p, engine).select("doc_id", "node_id", "frag_id")
     # Only members at or below the top branch node wait in a store.
     below = [n.name for n in p.top_branch().walk()]
     inside = held.where(F.col("q").isin(below)).join(where, ["doc_id", "node_id"])
@@ -88,4 +108,4 @@ def complexity(p: Pattern) -> tuple[int, int, int]:
     return len(p.nodes), max(map(len, labels.values())), max(sum(len(n.children) for n in ns) for ns in labels.values())
 
 
-__all__ = ["bytes_per_element", "complexity", "match_counts", "member_counts", "memory", "path_matches", "scan_elements", "selectivity"]
+__all__ = ["replicate", "role_outputs", "scaled_counts", "bytes_per_element", "complexity", "match_counts", "member_counts", "memory", "path_matches", "scan_elements", "selectivity"]

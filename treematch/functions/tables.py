@@ -9,10 +9,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; a local one is made only where none is set."""
+    """The session's checkpoint folder, else the warehouse; a folder of one machine is made only in local mode."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        house = spark.conf.get("spark.sql.warehouse.dir")
+        if house.startswith("file:"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        return house.rstrip("/")
     made = tempfile.mkdtemp(prefix="treematch-")
     spark.sparkContext.setCheckpointDir(made)
     return f"file://{made}"

@@ -68,7 +68,9 @@ def path_stack(nodes: DataFrame, p: Pattern) -> DataFrame:
 
 
 def _project(full: DataFrame, p: Pattern) -> DataFrame:
-    return full.select("doc_id", *(n.name for n in p.returned)).distinct()
+    """The returning columns; a distinct only where a node is dropped."""
+    out = full.select("doc_id", *(n.name for n in p.returned))
+    return out if all(n.role == RETURN for n in p.nodes) else out.distinct()
 
 
 def _merge_paths(relations: list[tuple[list[Node], DataFrame]]) -> DataFrame:
@@ -146,12 +148,18 @@ def outer_join_optional(nodes: DataFrame, p: Pattern) -> DataFrame:
 # -- leaf labels ------------------------------------------------------------------------------------------------------
 
 
+MOST_PAIRS = 100_000
+
+
 def alphabets(nodes: DataFrame) -> dict[str, list[str]]:
-    """Child labels of every parent label, sorted; the empty label stands above roots. Its size is the schema's, not the data's."""
+    """Child labels of every parent label, sorted; the empty label stands above roots. Its size should be the schema's: more than
+    ``MOST_PAIRS`` (parent label, child label) pairs are an error, so that nothing unbounded is collected."""
     parent = nodes.select("doc_id", F.col("node_id").alias("parent_id"), F.col("label").alias("above"))
     pairs = nodes.select("doc_id", "parent_id", "label").join(parent, ["doc_id", "parent_id"], "left").select(F.coalesce("above", F.lit("")).alias("above"), "label").distinct()
     out: dict[str, list[str]] = {}
-    for r in pairs.collect():
+    for k, r in enumerate(pairs.limit(MOST_PAIRS + 1).collect()):
+        if k == MOST_PAIRS:
+            raise ValueError(f"more than {MOST_PAIRS} pairs of labels; this method needs a schema")
         out.setdefault(r["above"], []).append(r["label"])
     return {k: sorted(v) for k, v in out.items()}
 
@@ -188,12 +196,18 @@ def _label_at(q: Node, at: Column) -> Column:
     return F.lit(True) if q.label == "*" else F.try_element_at("labels", at) == q.label
 
 
-def leaf_label_join(nodes: DataFrame, p: Pattern) -> DataFrame:
-    """Reads only elements of leaf query nodes; their extended labels tell the labels above, prefixes are the ancestors' identities."""
+def store_labels(nodes: DataFrame) -> tuple[dict[str, list[str]], DataFrame]:
+    """The alphabets and a table of extended labels, made once beside the nodes."""
+    alphabet = alphabets(nodes)
+    return alphabet, materialize(extended_labels(nodes, alphabet), "ext-labels")
+
+
+def leaf_label_join(nodes: DataFrame, p: Pattern, stored: tuple[dict[str, list[str]], DataFrame] | None = None) -> DataFrame:
+    """Reads only elements of leaf query nodes; their extended labels tell the labels above, prefixes are the ancestors' identities. ``stored``
+    is what ``store_labels`` gives; without it labels are made here."""
     if any(q.where is not None and q.children for q in p.nodes):
         raise ValueError("predicates on inner query nodes need their elements; use another method")
-    alphabet = alphabets(nodes)
-    labelled = materialize(extended_labels(nodes, alphabet), "ext-labels")
+    alphabet, labelled = stored or store_labels(nodes)
     relations = []
     for path in p.paths():
         leaf = path[-1]
@@ -314,14 +328,17 @@ class SingleReturnStream:
                 up.setdefault((q.name, q.axis), set()).update(held[q.name, q.axis])
 
 
-def stream_single_return(tags: DataFrame, p: Pattern) -> DataFrame:
-    """Batch form over (doc_id, seq, kind, label): one pass per document in tag order."""
+def stream_single_return(tags: DataFrame, p: Pattern, moved: bool = False) -> DataFrame:
+    """Batch form over (doc_id, seq, kind, label): one pass per document in tag order. With ``moved``: per document, the tags read and the
+    candidates moved, instead of the answers."""
     name = p.returned[0].name
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, m = object(), None
+        now, m, read = object(), None, 0
 
         def done():
+            if moved:
+                return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([read], pa.int64()), pa.array([m.moved], pa.int64()), pa.array([len(m.found)], pa.int64())], ["doc_id", "tags", "moved", "found"])
             return pa.RecordBatch.from_arrays([pa.array([now] * len(m.found), pa.int64()), pa.array(sorted(m.found), pa.int64())], ["doc_id", name])
 
         for batch in batches:
@@ -329,16 +346,17 @@ def stream_single_return(tags: DataFrame, p: Pattern) -> DataFrame:
                 if doc_id != now:
                     if m:
                         yield done()
-                    now, m = doc_id, SingleReturnStream(p)
+                    now, m, read = doc_id, SingleReturnStream(p), 0
+                read += 1
                 m.open(label) if kind == "open" else m.close()
         if m:
             yield done()
 
     ordered = tags.repartition("doc_id").sortWithinPartitions("doc_id", "seq").select("doc_id", "kind", "label")
-    return ordered.mapInArrow(run, f"doc_id long, `{name}` long")
+    return ordered.mapInArrow(run, "doc_id long, tags long, moved long, found long" if moved else f"doc_id long, `{name}` long")
 
 
 __all__ = [
     "alphabets", "decode", "edge_joins", "extended_labels", "holistic_two_phase", "leaf_label_join", "navigate", "navigate_document", "outer_join_optional", "path_join", "path_stack",
-    "post_process", "stream_single_return", "two_phase_paths", "SingleReturnStream",
+    "post_process", "store_labels", "stream_single_return", "two_phase_paths", "SingleReturnStream",
 ]

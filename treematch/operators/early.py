@@ -12,7 +12,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from treematch.operators.kernel import match_document
-from treematch.operators.members import flags, scan
+from treematch.operators.effects import outermost_by_join
+from treematch.operators.members import by_joins, flags, scan
 from treematch.operators.enumerate import count_matches, enumerate_pattern
 from treematch.plans.pattern import GROUP, NONE, RETURN, Node, Pattern
 
@@ -30,11 +31,17 @@ def _spine_pattern(p: Pattern) -> Pattern:
     return Pattern(node, p.anchored)
 
 
-def fragments(nodes: DataFrame, p: Pattern) -> DataFrame:
-    """Scanned nodes with ``frag_id``: the id of the outermost top-branch candidate around the node, 0 on the spine."""
+def fragments(nodes: DataFrame, p: Pattern, engine: str = "auto") -> DataFrame:
+    """Scanned nodes with ``frag_id``: the id of the outermost top-branch candidate around the node, 0 on the spine. The window form sorts a
+    document in a task; the join form works on (document, ancestor) keys, so a document may be as large as the table."""
     top = p.top_branch().name
     spine = _spine_pattern(p)
     wanted = scan(nodes, p).columns
+    if engine_for(nodes) == "joins" if engine == "auto" else engine == "joins":
+        base = scan(nodes, p)
+        tops = outermost_by_join(by_joins(nodes, spine, prefix=True)[top]).select("doc_id", F.col("node_id").alias("frag_id"))
+        around = base.select("doc_id", "node_id", F.explode(F.concat("ancestors", F.array("node_id"))).alias("frag_id")).join(tops, ["doc_id", "frag_id"]).select("doc_id", "node_id", "frag_id")
+        return base.join(around, ["doc_id", "node_id"], "left").select(*wanted, F.coalesce("frag_id", F.lit(0)).alias("frag_id"))
     keep = nodes.select(*wanted) if p.labels is None else nodes.select(*wanted).where(F.col("label").isin(sorted(p.labels)))
     candidate = flags(keep, spine, prefix=True).where(f"m_{top}").select("doc_id", "node_id", F.lit(True).alias("__top"))
     marked = keep.join(candidate, ["doc_id", "node_id"], "left")
@@ -47,7 +54,34 @@ def fragments(nodes: DataFrame, p: Pattern) -> DataFrame:
     return outer.select(*wanted, F.when(inside, last("node_id")).otherwise(0).cast("long").alias("frag_id"))
 
 
-def early_emit(nodes: DataFrame, p: Pattern) -> DataFrame:
+LARGE_DOCUMENT = 1_000_000
+
+
+def engine_for(nodes: DataFrame, limit: int = LARGE_DOCUMENT) -> str:
+    """``window`` where every document fits a task (up to ``limit`` nodes), else ``joins``; one narrow aggregate. Nodes without positions have
+    the join form only."""
+    if "left_pos" not in nodes.columns:
+        return "joins"
+    most = nodes.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
+    return "joins" if (most or 0) > limit else "window"
+
+
+def _placed(rows: list[tuple]) -> list[tuple]:
+    """(node_id, label, level, tests) in pre-order with positions of their own: a node ends before the next one on its level or above."""
+    left, right, open_ = [0] * len(rows), [0] * len(rows), []
+    at = 0
+    for k, r in enumerate([*rows, (None, None, 0, None)]):
+        while open_ and rows[open_[-1]][2] >= r[2]:
+            at += 1
+            right[open_.pop()] = at
+        if k < len(rows):
+            at += 1
+            left[k] = at
+            open_.append(k)
+    return [(n, label, a, b, level, tests) for (n, label, level, tests), a, b in zip(rows, left, right, strict=True)]
+
+
+def early_emit(nodes: DataFrame, p: Pattern, engine: str = "auto") -> DataFrame:
     """The answers of ``enumerate_pattern``, fragment by fragment: exchange on (document, fragment), the elements above added to each
     fragment, one matcher per fragment. Rows come in document order inside a fragment."""
     from treematch.functions.tables import materialize
@@ -55,18 +89,18 @@ def early_emit(nodes: DataFrame, p: Pattern) -> DataFrame:
     bare = p.with_nodes(**{q.name: {"where": None} for q in p.nodes})
     tested = [q for q in p.nodes if q.where is not None]
     tests = (F.create_map(*(x for q in tested for x in (F.lit(q.name), F.coalesce(q.where(), F.lit(False))))) if tested else F.lit(None).cast("map<string,boolean>")).alias("tests")
-    base = ("node_id", "label", "left_pos", "right_pos", "level")
-    parts = materialize(fragments(nodes, p).select("doc_id", "frag_id", *base, "ancestors", tests), "fragments")
+    base = ("node_id", "label", "level")  # positions are made anew in a fragment
+    parts = materialize(fragments(nodes, p, engine).select("doc_id", "frag_id", *base, "ancestors", tests), "fragments")
     inside = parts.where("frag_id > 0").select("doc_id", "frag_id", *base, "tests")
     roots = parts.where("frag_id = node_id").select("doc_id", "frag_id", F.explode("ancestors").alias("node_id"))
     above = parts.where("frag_id = 0").drop("frag_id", "ancestors").join(roots, ["doc_id", "node_id"]).select("doc_id", "frag_id", *base, "tests")
     shown = [(n.name, n.role) for n in p.returned]
 
     def run(table: pa.Table) -> pa.Table:
-        rows = table.sort_by("left_pos")
+        rows = table.sort_by("node_id")
         columns = [rows.column(c).to_pylist() for c in base]
         each = [None if t is None else dict(t) for t in rows.column("tests").to_pylist()]
-        found, _ = match_document([(*r, t) for *r, t in zip(*columns, each, strict=True)], bare, early=True)
+        found, _ = match_document(_placed(list(zip(*columns, each, strict=True))), bare, early=True)
         out = {"doc_id": pa.array([rows.column("doc_id")[0].as_py()] * len(found), pa.int64())}
         for k, (name, role) in enumerate(shown):
             column = [t[k] for t in found]
@@ -116,4 +150,4 @@ def hub_count(nodes: DataFrame, p: Pattern, engine: str = "joins") -> DataFrame:
     return count_matches(nodes, p, engine)
 
 
-__all__ = ["decompose_hub", "early_emit", "fragments", "hub_count", "hub_join", "order_output"]
+__all__ = ["decompose_hub", "early_emit", "engine_for", "fragments", "hub_count", "hub_join", "order_output"]

@@ -82,7 +82,11 @@ def enumerate_members(members: Members, p: Pattern) -> DataFrame:
 
 def enumerate_pattern(nodes: DataFrame, p: Pattern, engine: str = "window", prefix: bool = False, ordered: bool = False) -> DataFrame:
     """doc_id and a column per returning query node (node ids; comma text for groups). ``ordered`` adds ``pos``, the tuple's
-    rank in its document."""
+    rank in its document. ``engine`` "auto" takes the window form unless a document is too large for a task."""
+    if engine == "auto":
+        from treematch.operators.early import engine_for
+
+        engine = engine_for(nodes)
     members = Members(nodes, p, engine, prefix, cut=len(p.nodes) > 2)
     out = enumerate_members(members, p)
     return with_pos(out) if ordered else out

@@ -127,6 +127,32 @@ def expand(link: Link, axis: str) -> Iterator[Element]:
         todo.extend(reversed(s.below))
 
 
+def merged_children(lists: list[tuple[Element, list[Element]]]) -> list[Element]:
+    """The children of several elements in document order, in one pass and without a sort. Elements come in document order and each list is in
+    order; an element inside another one interrupts the outer one's list, which goes on after it."""
+    out: list[Element] = []
+    waiting: list[tuple[Element, Iterator[Element], Element | None]] = []  # element, rest of its list, next of it
+
+    def give(before: int | None) -> None:
+        e, rest, head = waiting.pop()
+        while head is not None and (before is None or head.left <= before):
+            out.append(head)
+            head = next(rest, None)
+        if before is not None:
+            waiting.append((e, rest, head))
+
+    for e, children in lists:
+        while waiting and waiting[-1][0].right < e.left:
+            give(None)
+        if waiting:
+            give(e.left)
+        rest = iter(children)
+        waiting.append((e, rest, next(rest, None)))
+    while waiting:
+        give(None)
+    return out
+
+
 class Matcher:
     """Feed ``open`` and ``close`` in document order; ``finish`` ends the document. Tuples (node ids by returning query node; lists for
     groups) go to ``emit``: at the end, or with ``early`` whenever the outermost open element of the top branch node closes."""
@@ -163,6 +189,7 @@ class Matcher:
         self.open_: dict[str, list[Element]] = {q.name: [] for q in self.order}
         self._clear()
         self.seen: set[tuple] = set()
+        self.seen_by: dict[int, set[tuple]] = {}
 
     def _clear(self) -> None:
         for s in self.stores.values():
@@ -212,6 +239,7 @@ class Matcher:
                     self.open_[q.name].pop()
                     if self.early and q is self.top and not self.open_[q.name]:
                         self._emit_fragment()
+        self.seen_by.pop(e.node_id, None)
 
     def _satisfied(self, q: Node, e: Element) -> bool:
         held: dict[str, bool] = {}
@@ -229,7 +257,9 @@ class Matcher:
         return value(q.formula) if q.formula else True
 
     def _reach(self, q: Node, elements: list[Element], c: Node, single: bool) -> list[Element]:
-        """All that a set leads to: for descendants only its outermost elements are asked, children are merged into order."""
+        """All that a set leads to, in document order: for descendants only its outermost elements are asked, children are merged."""
+        if c.axis == CHILD and not single:
+            return merged_children([(e, [m for link in self.links.get((q.name, e.node_id, c.name), ()) for m in expand(link, CHILD)]) for e in elements])
         if c.axis == DESCENDANT and not single:
             tops, end = [], -1
             for e in elements:
@@ -237,8 +267,7 @@ class Matcher:
                     tops.append(e)
                     end = e.right
             elements = tops
-        out = [m for e in elements for link in self.links.get((q.name, e.node_id, c.name), ()) for m in expand(link, c.axis)]
-        return sorted(out, key=lambda m: m.left) if c.axis == CHILD else out
+        return [m for e in elements for link in self.links.get((q.name, e.node_id, c.name), ()) for m in expand(link, c.axis)]
 
     def _walk(self, q: Node, elements: list[Element], single: bool) -> Iterator[tuple[Node, list[Element]]]:
         for c in q.children:
@@ -287,7 +316,14 @@ class Matcher:
 
     def _put(self, t: dict) -> None:
         row = tuple(tuple(t[n]) if isinstance(t.get(n), list) else t.get(n) for n in self.shown)
-        if self.hidden or (self.early and not self.top.returns):
+        if self.early and not self.top.returns:
+            # Elements above alone: a row can come again only while its last one is open.
+            ids = [x for x in row if x is not None]
+            known = self.seen_by.setdefault(max(ids), set()) if ids else self.seen
+            if row in known:
+                return
+            known.add(row)
+        elif self.hidden:
             if row in self.seen:
                 return
             self.seen.add(row)
@@ -380,7 +416,7 @@ def _arranged(nodes: DataFrame, p: Pattern) -> DataFrame:
     return df.select(*columns).repartition("doc_id").sortWithinPartitions("doc_id", "left_pos")
 
 
-def kernel_match(nodes: DataFrame, p: Pattern, early: bool = False, prefix: bool = False) -> DataFrame:
+def kernel_match(nodes: DataFrame, p: Pattern, early: bool = False, prefix: bool = False, collapse: bool = True) -> DataFrame:
     """The answers as ``enumerate_pattern`` gives them, by this engine. A task holds one document's stores at a time."""
 
     bare = p.with_nodes(**{q.name: {"where": None} for q in p.nodes})  # predicates travel as columns
@@ -390,7 +426,7 @@ def kernel_match(nodes: DataFrame, p: Pattern, early: bool = False, prefix: bool
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for doc_id, rows in _by_document(batches, width):
             fixed = [(*r[:5], dict(r[5])) for r in rows] if width == 7 else rows
-            found, _ = match_document(fixed, bare, early=early, prefix=prefix)
+            found, _ = match_document(fixed, bare, early=early, prefix=prefix, collapse=collapse)
             for a in range(0, len(found), 10_000):
                 part = found[a : a + 10_000]
                 columns = [pa.array([doc_id] * len(part), pa.int64())]
@@ -418,3 +454,23 @@ def kernel_counters(nodes: DataFrame, p: Pattern, early: bool = False, prefix: b
             yield pa.RecordBatch.from_arrays([pa.array([doc_id], pa.int64()), *(pa.array([getattr(m.counters, c)], pa.int64()) for c in _COUNTERS)], ["doc_id", *_COUNTERS])
 
     return _arranged(nodes, p).mapInArrow(run, ", ".join(["doc_id long", *(f"{c} long" for c in _COUNTERS)]))
+
+
+def stack_encoding(nodes: DataFrame, label: str) -> DataFrame:
+    """Where each element of a label stands in a nested-stack store that has taken the whole document: the outermost element of its stack and
+    the stack's height."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for doc_id, rows in _by_document(batches, 6):
+            store = NestedStackStore(Counters())
+            for node_id, name, left, right, level in sorted(rows, key=lambda r: r[3]):  # as they close
+                store.push(Element(node_id, name, left, level, right))
+            out, todo = [], list(store.trees)
+            while todo:
+                s = todo.pop()
+                out += [(doc_id, e.node_id, s.elements[-1].node_id, len(s.elements)) for e in s.elements]
+                todo += s.below
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in zip(*out, strict=True)], ["doc_id", "node_id", "outermost", "height"])
+
+    one = nodes.where(F.col("label") == label).select("doc_id", "node_id", "label", "left_pos", "right_pos", "level")
+    return one.repartition("doc_id").sortWithinPartitions("doc_id", "left_pos").mapInArrow(run, "doc_id long, node_id long, outermost long, height long")

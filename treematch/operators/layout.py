@@ -66,3 +66,14 @@ def with_values(tuples: DataFrame, nodes: DataFrame, column: str) -> DataFrame:
 def as_tree(tuples: DataFrame, above: str, below: str) -> DataFrame:
     """Nested output: per document and node of ``above``, the list of its ``below`` nodes."""
     return tuples.groupBy("doc_id", above).agg(F.array_sort(F.collect_set(below)).alias(below)).select("doc_id", F.struct(F.col(above).alias("id"), F.col(below).alias("children")).alias("tree"))
+
+
+def round_trip(df: DataFrame, fmt: str) -> DataFrame:
+    """``df`` (flat columns) written as JSON or CSV text and read back with its schema."""
+    import uuid
+
+    from treematch.functions.tables import tables_dir
+
+    path = f"{tables_dir(df.sparkSession)}/{fmt}-{uuid.uuid4().hex}"
+    df.write.format(fmt).save(path)
+    return df.sparkSession.read.schema(df.schema).format(fmt).load(path)

@@ -80,6 +80,13 @@ HEAP_SQL = """WITH RECURSIVE flat AS (SELECT p_partkey + 1 AS node_id, CASE WHEN
  closure AS (SELECT node_id, parent_id AS above, 1 AS far FROM flat WHERE parent_id > 0 UNION ALL SELECT c.node_id, f.parent_id, far + 1 FROM closure c JOIN flat f ON c.above = f.node_id WHERE f.parent_id > 0)"""
 
 
+HUB_SQL = f"""WITH {_ITEMS}, nodes AS (SELECT CAST(0 AS BIGINT) AS doc_id, CAST(1 AS BIGINT) AS node_id, CAST(0 AS BIGINT) AS parent_id, 'site' AS label, 1 AS level, CAST(1000000000000000 AS BIGINT) AS size
+  UNION ALL SELECT 0, 2, 1, 'orders', 2, 999999999999999
+  UNION ALL SELECT 0, 10 + 1000 * o_orderkey, 2, 'order', 3, 1000 FROM orders
+  UNION ALL SELECT 0, 11 + 1000 * o_orderkey, 10 + 1000 * o_orderkey, 'urgent', 4, 1 FROM orders WHERE o_orderpriority = '1-URGENT'
+  UNION ALL SELECT 0, 110 + 1000 * l_orderkey + item_no, 10 + 1000 * l_orderkey, 'item', 4, 1 FROM items WHERE l_orderkey IN (SELECT o_orderkey FROM orders))"""
+
+
 @dataclass(frozen=True)
 class Carrier:
     build: Callable[[SparkSession, str], DataFrame]
@@ -100,6 +107,19 @@ def stored(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return _STORED[key]
 
 
+_LABELS: dict[tuple[str, str, str], tuple] = {}
+
+
+def stored_labels(name: str, spark: SparkSession, sf_dir: str) -> tuple:
+    """The leaf-label method's labels of a carrier, made once beside its nodes."""
+    from treematch.operators.baselines import store_labels
+
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _LABELS or _LABELS[key][1].sparkSession._jsparkSession.sparkContext().isStopped():
+        _LABELS[key] = store_labels(stored(name, spark, sf_dir))
+    return _LABELS[key]
+
+
 def _read(name: str):
     return lambda spark, sf: spark.read.parquet(f"{sf}/{name}.parquet")
 
@@ -110,5 +130,6 @@ CARRIERS = {
     "sites": Carrier(relational.customer_sites, SITES_SQL),
     "threads": Carrier(lambda s, d: records.thread_nodes(_read("conversations")(s, d)), THREADS_SQL),
     "sessions": Carrier(lambda s, d: records.session_nodes(_read("events")(s, d)), SESSIONS_SQL),
+    "hub": Carrier(relational.site_hub, HUB_SQL, "joins"),
     "texts": Carrier(lambda s, d: records.text_nodes(_read("documents")(s, d), _read("labels")(s, d)), TEXTS_SQL),
 }

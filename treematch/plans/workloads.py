@@ -35,6 +35,13 @@ MORE: dict[str, tuple[str, Pattern]] = {
     "x_texts": ("texts", parse_path("//doc[./label/quality]/line")),
 }
 
+# On one document as large as the tables: a hub above two branches, and patterns whose fragments stay small.
+HUB: dict[str, Pattern] = {
+    "h_items": parse_path("/site//orders[./order/urgent]//item").roles("item"),
+    "h_orders": parse_path("//orders/order[./urgent]/item"),
+    "h_path": parse_path("/site//order/item"),
+}
+
 _B1, _A2 = NINE["b1"][1], NINE["a2"][1]
 # Ablations over roles: all return; a branch only tested; the repeated child only tested; grouped; optional edges.
 ROLES: dict[str, tuple[str, Pattern]] = {

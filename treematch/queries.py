@@ -7,14 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from treematch.functions import measures, sql_surface
+from treematch.functions import measures, python_udfs, sql_surface
 from treematch.functions.tables import shared_dir
 from treematch.model import is_ancestor, is_parent, post_order, tree_statistics
 from treematch.operators import baselines, early, effects, kernel, layout
 from treematch.operators.enumerate import count_matches, enumerate_pattern
 from treematch.operators.members import match_members, step_child, step_descendant
 from treematch.plans import workloads as W
-from treematch.plans.carriers import CARRIERS, HEAP_SQL, PAGES_SQL, THREADS_SQL, stored
+from treematch.plans.carriers import CARRIERS, HEAP_SQL, HUB_SQL, PAGES_SQL, THREADS_SQL, stored, stored_labels
 from treematch.plans.pattern import Pattern, from_clauses, parse_path
 from treematch.plans.sql_text import answer_sql, members_sql, prefix_members_sql
 from treematch.sources import html, records, relational
@@ -59,6 +59,8 @@ _POSITIONS = "p AS (SELECT *, 2 * node_id - level AS left_pos, 2 * node_id - lev
 
 def _trees() -> None:
     for name, c in CARRIERS.items():
+        if name == "hub":  # ids and ancestors only
+            continue
         _add(f"tree_{name}", lambda s, d, c=c: _table(c.build(s, d)), f"{c.sql} {_AS_TABLE}")
         _add(f"tree_statistics_{name}", _on(name, tree_statistics), f"{c.sql} SELECT count(DISTINCT doc_id) AS n_docs, count(*) AS n_nodes, count(DISTINCT label) AS n_labels, CAST(max(level) AS BIGINT) AS max_depth, round(avg(level), 6) AS avg_depth FROM nodes")
     _add("heap_nodes", lambda s, d: relational.heap_nodes(_read("part")(s, d)).select("node_id", F.size("ancestors").cast("long").alias("depth"), F.concat_ws(".", F.transform("ancestors", lambda x: x.cast("string"))).alias("path")),
@@ -151,11 +153,17 @@ def _steps() -> None:
     _add("step_child", _on("pages", lambda n: step_child(n, {"held": F.col("label") == "b"}).select("doc_id", "node_id", F.col("held").cast("int").alias("held"))), f"{PAGES_SQL} SELECT a.doc_id, a.node_id, CAST(EXISTS (SELECT 1 FROM nodes b WHERE b.label = 'b' AND b.doc_id = a.doc_id AND b.parent_id = a.node_id) AS INTEGER) AS held FROM nodes a")
 
 
+def _leaf_label(carrier: str, p: Pattern) -> Query:
+    return lambda spark, sf: baselines.leaf_label_join(stored(carrier, spark, sf), p, stored_labels(carrier, spark, sf))
+
+
 def _baselines() -> None:
-    for k in ("b1", "a2", "t1"):
-        carrier, p = W.NINE[k]
-        for name, f in (("path_join", baselines.path_join), ("two_phase", baselines.holistic_two_phase), ("leaf_label", baselines.leaf_label_join), ("edge_joins", baselines.edge_joins), ("navigate", baselines.navigate)):
+    for k, (carrier, p) in W.NINE.items():
+        for name, f in (("path_join", baselines.path_join), ("two_phase", baselines.holistic_two_phase), ("edge_joins", baselines.edge_joins)):
             _answers(f"bl_{name}_{k}", carrier, p, f)
+        _add(f"bl_leaf_label_{k}", _leaf_label(carrier, p), answer_sql(p, CARRIERS[carrier].sql))
+        if k in ("b1", "a2", "t1"):
+            _answers(f"bl_navigate_{k}", carrier, p, baselines.navigate)
     for k in ("x_nested", "x_list", "x_replies"):
         _answers(f"bl_path_stack_{k}", *W.MORE[k], baselines.path_stack)
     _answers("bl_post_distinct", *W.ROLES["a_leaf_only"], baselines.post_process)
@@ -164,12 +172,60 @@ def _baselines() -> None:
     _answers("bl_outer_join_d", *W.ROLES["a_branch_optional"], baselines.outer_join_optional)
     _answers("bl_outer_join_e", *W.ROLES["a_both_optional"], baselines.outer_join_optional)
     single = W.NINE["t1"][1].roles("br")
+    _add("measure_stream_moved", lambda s, d: baselines.stream_single_return(html.tag_stream(_read("pages")(s, d)), single, moved=True))
     _add("bl_stream_single", lambda s, d: baselines.stream_single_return(html.tag_stream(_read("pages")(s, d)), single), answer_sql(single, PAGES_SQL))
 
 
-def _measures() -> None:
-    for k in ("b1", "a2", "t1", "t2"):
+def memory_sql(p: Pattern, sql: str) -> str:
+    """Members of the largest document, and those at or below the top branch node of the largest fragment."""
+    top = p.top_branch()
+    below = ", ".join(f"'{n.name}'" for n in top.walk())
+    none = "WITH none AS (SELECT 1)"  # nodes are there already
+    return f"""{sql}, held AS (SELECT DISTINCT doc_id, node_id, q FROM ({prefix_members_sql(p, none)})),
+        tops AS (SELECT n.* FROM nodes n JOIN (SELECT DISTINCT doc_id, node_id FROM ({prefix_members_sql(early._spine_pattern(p), none)}) WHERE q = '{top.name}') c ON c.doc_id = n.doc_id AND c.node_id = n.node_id),
+        outer_ AS (SELECT a.* FROM tops a WHERE NOT EXISTS (SELECT 1 FROM tops b WHERE b.doc_id = a.doc_id AND a.node_id > b.node_id AND a.node_id < b.node_id + b.size)),
+        inside AS (SELECT o.doc_id, o.node_id AS frag, count(*) AS n FROM held h ASOF JOIN outer_ o ON o.doc_id = h.doc_id AND h.node_id >= o.node_id WHERE h.q IN ({below}) AND h.node_id < o.node_id + o.size GROUP BY ALL)
+        SELECT (SELECT coalesce(max(n), 0) FROM (SELECT count(*) AS n FROM held GROUP BY doc_id)) AS peak_off, (SELECT coalesce(max(n), 0) FROM inside) AS peak_on"""
+
+
+def _experiments() -> None:
+    """Replicated documents, one document as large as the tables, existence-only on and off, output growth."""
+    methods = {"enum": enumerate_pattern, "two_phase": baselines.holistic_two_phase, "leaf_label": baselines.leaf_label_join}
+    for k in ("a1", "a2", "a3", "t1"):
         carrier, p = W.NINE[k]
+        for name, f in methods.items():
+            _add(f"scale_{name}_{k}", _on(carrier, measures.scaled_counts, p, f), f"SELECT CAST(s AS BIGINT) AS scale, s * n AS tuples FROM (SELECT count(*) AS n FROM ({answer_sql(p, CARRIERS[carrier].sql)})), (SELECT unnest(range(1, 6)) AS s) WHERE n > 0")
+    for k, p in W.HUB.items():
+        _answers(f"enum_{k}", "hub", p, engine="auto")
+        _answers(f"early_emit_{k}", "hub", p, early.early_emit)
+        _add(f"measure_memory_{k}", _on("hub", measures.memory, p, "joins"), memory_sql(p, HUB_SQL))
+    for k, (carrier, p) in W.NINE.items():
+        _answers(f"early_emit_joins_{k}", carrier, p, early.early_emit, engine="joins")
+    for k in ("b_branch_tested", "b_items_tested", "a_branch_tested", "a_leaf_only"):
+        carrier, p = W.ROLES[k]
+        _answers(f"existence_only_off_{k}", carrier, p, kernel.kernel_match, collapse=False)
+        both = lambda n, p=p: kernel.kernel_counters(n, p).select("doc_id", *(F.col(c).alias(f"{c}_on") for c in ("pushed", "stacks", "edges", "peak"))).join(kernel.kernel_counters(n, p, collapse=False).select("doc_id", *(F.col(c).alias(f"{c}_off") for c in ("pushed", "stacks", "edges", "peak"))), "doc_id")
+        _add(f"measure_existence_only_{k}", _on(carrier, lambda n, f=both: f(n).agg(*(F.sum(f"{c}_{w}").alias(f"{c}_{w}") for c in ("pushed", "stacks", "edges", "peak") for w in ("on", "off")))))
+    _add("stack_encoding", _on("pages", kernel.stack_encoding, "p"), f"""{PAGES_SQL}, mine AS (SELECT doc_id, node_id, size FROM nodes WHERE label = 'p'),
+        near AS (SELECT a.doc_id, a.node_id, max(b.node_id) AS up FROM mine a LEFT JOIN mine b ON a.doc_id = b.doc_id AND a.node_id > b.node_id AND a.node_id < b.node_id + b.size GROUP BY ALL),
+        kids AS (SELECT doc_id, up, count(*) AS n FROM near WHERE up IS NOT NULL GROUP BY ALL),
+        chain AS (SELECT n.doc_id, n.node_id, n.node_id AS outermost FROM near n LEFT JOIN kids k ON k.doc_id = n.doc_id AND k.up = n.up WHERE n.up IS NULL OR k.n > 1
+          UNION ALL SELECT n.doc_id, n.node_id, c.outermost FROM chain c JOIN near n ON n.doc_id = c.doc_id AND n.up = c.node_id JOIN kids k ON k.doc_id = n.doc_id AND k.up = n.up WHERE k.n = 1)
+        SELECT doc_id, node_id, outermost, count(*) OVER (PARTITION BY doc_id, outermost) AS height FROM chain""")
+    for group, keys in (("b", ("b_all", "b_branch_tested", "b_items_tested")), ("a", ("a_all", "a_branch_tested", "a_leaf_only", "a_branch_optional", "a_both_optional"))):
+        carrier = W.ROLES[keys[0]][0]
+        counts = " UNION ALL ".join(f"SELECT '{k}' AS name, (SELECT count(*) FROM ({answer_sql(W.ROLES[k][1], CARRIERS[carrier].sql)})) AS tuples" for k in keys)
+        _add(f"measure_role_outputs_{group}", _on(carrier, measures.role_outputs, {k: W.ROLES[k][1] for k in keys}), counts)
+
+
+# By hand: query nodes, most of one label, most children of one label's.
+_FIGURES = """('b1', 4, 1, 2), ('b2', 4, 1, 3), ('b3', 4, 1, 3), ('a1', 5, 1, 2), ('a2', 6, 1, 2), ('a3', 4, 1, 2), ('t1', 6, 2, 2), ('t2', 6, 2, 2), ('t3', 4, 1, 2),
+ ('x_heading', 3, 1, 2), ('x_nav', 6, 1, 2), ('x_repeated_label', 6, 3, 3), ('x_title', 6, 1, 2), ('x_nested', 3, 2, 2), ('x_list', 3, 1, 1), ('x_wildcard', 3, 1, 2), ('x_bold', 2, 2, 1),
+ ('x_anchored', 4, 1, 2), ('x_empty', 3, 1, 2), ('x_replies', 2, 1, 1), ('x_sessions', 4, 1, 2), ('x_texts', 4, 1, 2)"""
+
+
+def _measures() -> None:
+    for k, (carrier, p) in W.NINE.items():
         sql = CARRIERS[carrier].sql
         labels = ", ".join(f"'{x}'" for x in sorted(p.labels))
         leaves = ", ".join(f"'{x}'" for x in sorted({path[-1].label for path in p.paths()}))
@@ -189,11 +245,11 @@ def _measures() -> None:
             parts.append(f"SELECT '{'/'.join(names)}' AS path, {i} AS place, (SELECT count(*) FROM one_{i}) AS n_exact, (SELECT count(*) FROM one_{i} WHERE {where}) AS n_two_phase, (SELECT count(*) FROM (SELECT DISTINCT doc_id, {quoted} FROM whole)) AS n_useful")
         ones = ", ".join(f"one_{i} AS ({answer_sql(baselines._single_path(p, path), sql)})" for i, path in enumerate(p.paths()))
         _add(f"measure_path_matches_{k}", _on(carrier, measures.path_matches, p), f"WITH held AS ({prefix_members_sql(relaxed, sql)}), whole AS ({answer_sql(p, sql)}), {ones} " + " UNION ALL ".join(parts))
-        _add(f"measure_memory_{k}", _on(carrier, measures.memory, p))
+        _add(f"measure_memory_{k}", _on(carrier, measures.memory, p), memory_sql(p, sql))
         _add(f"measure_counters_{k}", _on(carrier, kernel.kernel_counters, p, early=True))
     figures = [(k, *measures.complexity(p)) for k, (_, p) in (W.NINE | W.MORE).items()]
     _add("measure_complexity", lambda s, d: s.createDataFrame(figures, "name string, query_nodes long, same_label long, same_label_children long"),
-         "SELECT name, CAST(query_nodes AS BIGINT) AS query_nodes, CAST(same_label AS BIGINT) AS same_label, CAST(same_label_children AS BIGINT) AS same_label_children FROM (VALUES " + ", ".join(f"('{n}', {a}, {b}, {c})" for n, a, b, c in figures) + ") t(name, query_nodes, same_label, same_label_children)")
+         "SELECT name, CAST(query_nodes AS BIGINT) AS query_nodes, CAST(same_label AS BIGINT) AS same_label, CAST(same_label_children AS BIGINT) AS same_label_children FROM (VALUES " + _FIGURES + ") t(name, query_nodes, same_label, same_label_children)")
     _add("measure_label_bytes", _on("pages", measures.bytes_per_element), f"{PAGES_SQL} SELECT CAST(12 AS BIGINT) AS region_bytes, round(avg(4 * level), 6) AS extended_bytes FROM nodes")
 
 
@@ -209,6 +265,32 @@ def _streams() -> None:
          "SELECT user_id, count(*) FILTER (new) AS sessions, count(*) AS n FROM (SELECT user_id, coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= INTERVAL 6 HOUR, TRUE) AS new FROM events) GROUP BY user_id")
 
 
+def _more_streams() -> None:
+    twice = lambda s, d: tags.file_stream(_read("events")(s, d).select("event_id", "event_type", F.col("ts").cast("timestamp").alias("ts")).withColumn("c", F.explode(F.array(F.lit(1), F.lit(2)))).drop("c"), 1)
+    _add("stream_once", lambda s, d: tags.replay(tags.once(twice(s, d), "365 days")).select("event_id", "event_type"), "SELECT event_id, event_type FROM events")
+    customers = lambda s, d: _read("customer")(s, d).select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    _add("stream_static_join", lambda s, d: tags.replay(tags.enriched(tags.event_stream(s, d), customers(s, d), "user_id")).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")), "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY ALL")
+    for fmt in ("parquet", "json"):
+        _add(f"stream_foreach_batch_{fmt}", lambda s, d, fmt=fmt: tags.through_batches(tags.event_stream(s, d).select("event_id", "user_id", "event_type"), fmt), "SELECT event_id, user_id, event_type FROM events")
+    flat = ("doc_id", "node_id", "parent_id", "label")
+    for fmt in ("json", "csv"):
+        _add(f"sink_{fmt}", _on("pages", lambda n, fmt=fmt: layout.round_trip(n.select(*flat), fmt)), f"{PAGES_SQL} SELECT doc_id, node_id, parent_id, label FROM nodes")
+    _add("udf_decode_label", _on("pages", python_udfs.decode_check), f"{PAGES_SQL} SELECT count(*) AS n, CAST(0 AS BIGINT) AS differ FROM nodes")
+    prints = f"{PAGES_SQL} SELECT doc_id, md5(string_agg(label, ',' ORDER BY node_id)) AS fingerprint FROM nodes GROUP BY doc_id"
+    _add("udaf_fingerprint", _on("pages", python_udfs.fingerprints), prints)
+    _add("fn_fingerprint", _on("pages", python_udfs.fingerprints_builtin), prints)
+
+    def grouping_sets(s: SparkSession, d: str) -> DataFrame:
+        stored("threads", s, d).select("label", F.col("level").cast("long").alias("level")).createOrReplaceTempView("treematch_levels")
+        return s.sql("SELECT label, level, count(*) AS n FROM treematch_levels GROUP BY GROUPING SETS ((label, level), (level), ())")
+
+    _add("agg_grouping_sets", grouping_sets, f"{THREADS_SQL} SELECT label, CAST(level AS BIGINT) AS level, count(*) AS n FROM nodes GROUP BY GROUPING SETS ((label, level), (level), ())")
+    turn = lambda t: F.concat(F.lit("<turn role='"), t["role"], F.lit("' place='"), t["turn"].cast("string"), F.lit("'/>"))
+    as_xml = lambda s, d: _read("conversations")(s, d).groupBy("conv_id").agg(F.concat(F.lit("<thread>"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("turn", "role"))), turn), ""), F.lit("</thread>")).alias("x"))
+    _add("xml_records", lambda s, d: records.xml_records(as_xml(s, d), "conv_id", "x", "turn array<struct<_place: long, _role: string>>").select("doc_id", F.explode("turn").alias("t")).select("doc_id", F.col("t._place").alias("place"), F.col("t._role").alias("role")), "SELECT conv_id AS doc_id, CAST(turn AS BIGINT) AS place, role FROM conversations")
+    _add("xml_nodes_strict", lambda s, d: records.xml_nodes(as_xml(s, d), "conv_id", "x", strict=True).select("doc_id", "node_id", "parent_id", "label"), "SELECT DISTINCT conv_id AS doc_id, CAST(1 AS BIGINT) AS node_id, CAST(0 AS BIGINT) AS parent_id, 'thread' AS label FROM conversations UNION ALL SELECT conv_id, turn + 2, 1, 'turn' FROM conversations")
+
+
 def _operators() -> None:
     orders, items = _read("orders"), _read("lineitem")
     _add("filter_attr", _on("pages", lambda n: n.where(F.col("attrs")["href"].isNotNull()).groupBy("label").agg(F.count(F.lit(1)).alias("n"))), r"SELECT 'a' AS label, count(*) AS n FROM (SELECT unnest(regexp_extract_all(regexp_replace(html, '(?is)<!--.*?-->|<script.*?</script>|<style.*?</style>', '', 'g'), '(?i)<a\s[^>]*href=[^>]*>')) FROM pages)")
@@ -279,7 +361,7 @@ def _operators() -> None:
     _add("sql_members", members_from_sql, members_sql(W.DUPLICATES["below_desc"][1], THREADS_SQL))
 
 
-for _family in (_trees, _matching, _steps, _baselines, _measures, _streams, _operators):
+for _family in (_trees, _matching, _steps, _baselines, _measures, _experiments, _streams, _more_streams, _operators):
     _family()
 _add("entry", _Q["enum_b1"], _SQL["enum_b1"])
 

@@ -81,11 +81,21 @@ def json_nodes(df: DataFrame, id_column: str, json_column: str) -> DataFrame:
     return encode(roots.unionByName(entries), ["s1"], 2)
 
 
-def xml_nodes(df: DataFrame, id_column: str, xml_column: str) -> DataFrame:
-    """XML text to NODES by the tag reader of ``html``: names in lower case, one closing policy for both."""
+def xml_nodes(df: DataFrame, id_column: str, xml_column: str, strict: bool = False) -> DataFrame:
+    """XML text to NODES by the tag reader of ``html``: names in lower case, one closing policy for both. ``strict`` raises an error where a text
+    isn't well formed, as Spark's own XML parser sees it."""
     from treematch.sources.html import html_nodes
 
+    if strict:
+        parsed = F.from_xml(xml_column, "_corrupt_record string", {"mode": "PERMISSIVE", "columnNameOfCorruptRecord": "_corrupt_record"})
+        bad = F.raise_error(F.concat(F.lit("not well formed: "), F.col(id_column).cast("string")))
+        df = df.withColumn(xml_column, F.when(parsed["_corrupt_record"].isNotNull(), bad).otherwise(F.col(xml_column)))
     return html_nodes(df, id_column, xml_column)
 
 
-__all__ = ["SCHEMA", "array_nodes", "json_nodes", "session_nodes", "sessions", "text_nodes", "thread_nodes", "xml_nodes"]
+def xml_records(df: DataFrame, id_column: str, xml_column: str, schema: str) -> DataFrame:
+    """XML text of a known shape to columns, by Spark's parser: ``schema`` as in ``from_xml``."""
+    return df.select(F.col(id_column).alias("doc_id"), F.from_xml(xml_column, schema).alias("record")).select("doc_id", "record.*")
+
+
+__all__ = ["SCHEMA", "array_nodes", "json_nodes", "session_nodes", "sessions", "text_nodes", "thread_nodes", "xml_nodes", "xml_records"]

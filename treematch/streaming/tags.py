@@ -143,3 +143,34 @@ def session_counts(events: DataFrame, gap: str = "6 hours") -> DataFrame:
 def event_stream(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
     return file_stream(events.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value"), files)
+
+
+def once(tags: DataFrame, delay: str = "1 day") -> DataFrame:
+    """A stream of (key columns, ts) without repeats that come within ``delay``; what is later than the watermark is dropped."""
+    keys = [c for c in tags.columns if c != "ts"]
+    return tags.withWatermark("ts", delay).dropDuplicatesWithinWatermark(keys)
+
+
+def enriched(events: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """Stream-static join: every micro-batch meets the table as it is then."""
+    return events.join(static, key)
+
+
+def to_tables(stream: DataFrame, path: str, fmt: str = "parquet") -> None:
+    """foreachBatch sink: each micro-batch is written under its number, in overwrite mode, so a batch that runs again after a failure replaces
+    what it had written."""
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").format(fmt).save(f"{path}/batch={number}")
+
+    spark = stream.sparkSession
+    base = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}"
+    stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+
+
+def through_batches(stream: DataFrame, fmt: str = "parquet") -> DataFrame:
+    """What ``to_tables`` has written, read back."""
+    spark = stream.sparkSession
+    path = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}/out"
+    to_tables(stream, path, fmt)
+    return spark.read.schema(stream.schema).format(fmt).load(f"{path}/batch=*")
