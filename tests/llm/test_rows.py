@@ -95,3 +95,16 @@ def test_hot_lines_are_broadcast(spark):
     got = join_lines(rows, lines, "k", 6000)
     assert got.columns == ["k", "v", "m"] and got.count() == 6000
     assert got.where("k = 1").select("m").distinct().first()[0] == 5997
+
+
+def test_one_id_lies_in_several_ranges(spark):
+    from treematch.llm import addressable
+
+    rows = [(None if k % 3 else 5, f"text {k}") for k in range(3000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    path = f"{addressable.shared_dir(spark)}/ranges-{random.randrange(1 << 60)}"
+    addressable.write_tokens(df, path, vocabulary("word_bpe_49k.json"))
+    blocks = spark.read.parquet(path)
+    assert blocks.select("part").distinct().count() > 2
+    got = addressable.read_tokens(spark, path).orderBy("start").collect()
+    assert len(got) == 3000 and [r["doc_id"] for r in got] == [None] * 2000 + [5] * 1000

@@ -155,9 +155,11 @@ def _encode_partition(path: str, end_id: int, block_tokens: int):
 
 
 def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, block_tokens: int = BLOCK_TOKENS) -> None:
-    """Encode ``docs`` (doc_id, text) and write the blocks to ``path``. A task's memory holds one block and one Arrow batch."""
-    ordered = docs.select(F.col("doc_id").cast("long"), "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id")
-    ordered.mapInArrow(_encode_partition(tokenizer, end_id, block_tokens), _BLOCKS).write.parquet(path)
+    """Encode ``docs`` (doc_id, text) and write the blocks to ``path``. A task's memory holds one block and one Arrow batch. The text's hash
+    is the second part of the order, so rows that share an id, or have none, may lie in several ranges."""
+    cut = ["doc_id", "__tm_h"]
+    ordered = docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("__tm_h")).repartitionByRange(*cut).sortWithinPartitions(*cut)
+    ordered.select("doc_id", "text").mapInArrow(_encode_partition(tokenizer, end_id, block_tokens), _BLOCKS).write.parquet(path)
 
 
 def _decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

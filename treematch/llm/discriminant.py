@@ -130,8 +130,11 @@ def score(docs: DataFrame, labels: DataFrame, held_out: Column) -> DataFrame:
     learned = rows.where("not held_out").join(known, F.col("doc_id") == F.col("__tm_id")).select("label", "x")
     d = len(STATISTICS) + 1
     sums: dict[int, np.ndarray] = {}
-    for row in learned.mapInArrow(_add_up, "label int, m array<double>").toLocalIterator():  # a line per task and class
-        sums[row["label"]] = sums.get(row["label"], 0) + np.array(row["m"]).reshape(d, d)
+    # Tasks' lines are added up on the executors; one line per class and cell comes back.
+    cells = learned.mapInArrow(_add_up, "label int, m array<double>").select("label", F.posexplode("m").alias("cell", "x"))
+    for row in cells.groupBy("label", "cell").agg(F.sum("x").alias("x")).collect():
+        sums.setdefault(row["label"], np.zeros(d * d))[row["cell"]] = row["x"]
+    sums = {c: m.reshape(d, d) for c, m in sums.items()}
     model = fit({c: (int(m[0, 0]), m[0, 1:], m[1:, 1:]) for c, m in sums.items()})
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
