@@ -92,7 +92,9 @@ def test_neighbours_find_all_duplicates(spark):
 def test_hot_lines_are_broadcast(spark):
     rows = spark.range(6000).select(F.when(F.col("id") % 3 == 0, F.lit(1)).otherwise(F.col("id")).alias("k"), F.col("id").alias("v"))
     lines = rows.groupBy("k").agg(F.max("v").alias("m"), F.count(F.lit(1)).alias("__tm_rows"))
-    got = join_lines(rows, lines, "k", 6000)
+    plan = join_lines(rows, lines, "k", 6000)
+    assert "BroadcastHashJoin" in plan._jdf.queryExecution().executedPlan().toString()
+    got = plan
     assert got.columns == ["k", "v", "m"] and got.count() == 6000
     assert got.where("k = 1").select("m").distinct().first()[0] == 5997
 
@@ -103,7 +105,11 @@ def test_one_id_lies_in_several_ranges(spark):
     rows = [(None if k % 3 else 5, f"text {k}") for k in range(3000)]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
     path = f"{addressable.shared_dir(spark)}/ranges-{random.randrange(1 << 60)}"
-    addressable.write_tokens(df, path, vocabulary("word_bpe_49k.json"))
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # so little data would be one range
+    try:
+        addressable.write_tokens(df, path, vocabulary("word_bpe_49k.json"))
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
     blocks = spark.read.parquet(path)
     assert blocks.select("part").distinct().count() > 2
     got = addressable.read_tokens(spark, path).orderBy("start").collect()

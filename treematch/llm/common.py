@@ -48,14 +48,17 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-HOT_LINES = 1000
+HOT_LINES, LEAST_HOT = 1000, 256
 
 
 def join_lines(rows: DataFrame, lines: DataFrame, key: str, total: int) -> DataFrame:
     """``rows`` with the line of their ``key``; ``lines`` has one per key and its number of rows in ``__tm_rows``, ``total`` is the
     number of rows. Keys with more than a thousandth of all rows, so fewer than ``HOT_LINES``, have their lines broadcast and
     their rows stay where they are; the other rows meet their lines by a shuffle. So no task gets a hot key's rows."""
-    hot = F.col("__tm_rows") * HOT_LINES > F.lit(total)
+    lines = materialize(lines, "lines")
+    hot = F.col("__tm_rows") > max(LEAST_HOT, total // HOT_LINES)
+    if lines.where(hot).isEmpty():
+        return rows.join(lines.drop("__tm_rows"), key)
     few, many = F.broadcast(lines.where(hot).drop("__tm_rows")), lines.where(~hot).drop("__tm_rows")
     cold = rows.join(F.broadcast(lines.where(hot).select(key)), key, "left_anti").join(many, key)
     return cold.unionByName(rows.join(few, key))
