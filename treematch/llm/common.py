@@ -51,11 +51,12 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
 HOT_LINES, LEAST_HOT = 1000, 256
 
 
-def join_lines(rows: DataFrame, lines: DataFrame, key: str, total: int) -> DataFrame:
+def join_lines(rows: DataFrame, lines: DataFrame, key: str, total: int, parts: int | None = None) -> DataFrame:
     """``rows`` with the line of their ``key``; ``lines`` has one per key and its number of rows in ``__tm_rows``, ``total`` is the
     number of rows. Keys with more than a thousandth of all rows, so fewer than ``HOT_LINES``, have their lines broadcast and
-    their rows stay where they are; the other rows meet their lines by a shuffle. So no task gets a hot key's rows."""
-    lines = materialize(lines, "lines")
+    their rows stay where they are; the other rows meet their lines by a shuffle. So no task gets a hot key's rows. ``parts``: tasks that
+    write the lines, where they are known to be few."""
+    lines = materialize(lines.coalesce(parts) if parts else lines, "lines")
     hot = F.col("__tm_rows") > max(LEAST_HOT, total // HOT_LINES)
     if lines.where(hot).isEmpty():
         return rows.join(lines.drop("__tm_rows"), key)

@@ -37,6 +37,7 @@ FIT_SAMPLE, LEAST_SAMPLE = 1 << 20, 20_000
 SHARD_POINTS = 16_384
 MIN_DEPTH = 4
 MOST_TASKS = 20_000
+EDGES = 200_000
 FEW = 96
 _LOW = np.uint64(0xFFFFFFFF)
 _MASKS = (_LOW, _LOW << np.uint64(32))
@@ -284,19 +285,19 @@ def components(edges: DataFrame) -> DataFrame:
 
     def star(pairs: DataFrame, total: int) -> DataFrame:
         least = pairs.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"), F.count(F.lit(1)).alias("__tm_rows"))
-        return join_lines(pairs, least, "u", total)
+        return join_lines(pairs, least, "u", total, parts)
 
     edges = materialize(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     n = edges.count()
     if not n:
         return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-    state = None
+    state, parts = None, max(1, -(-n // EDGES))
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = materialize(star(both, 2 * n).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), "edges")
+        large = materialize(star(both, 2 * n).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).coalesce(parts).distinct().coalesce(parts), "edges")
         down = star(large, n)
         small = down.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
-        edges = materialize(small.where("u <> v").distinct(), "edges")
+        edges = materialize(small.where("u <> v").coalesce(parts).distinct().coalesce(parts), "edges")
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == state:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
