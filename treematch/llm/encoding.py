@@ -16,7 +16,7 @@ from functools import lru_cache
 
 import numpy as np
 
-from treematch.llm.common import Memo
+from treematch.llm.common import Memo, forget, remembered
 
 # White space of the splitting rules (Unicode White_Space, which differs from Python's), the contractions they cut off,
 # and the letters outside ASCII that are cut here.
@@ -65,6 +65,7 @@ class _Pieces:
         self.units = Memo(self.whole, 20_000).__getitem__
 
 
+@remembered
 @lru_cache(maxsize=2)
 def _pieces(path: str) -> _Pieces:
     """One per worker process, so that its tasks share what is remembered."""
@@ -73,6 +74,7 @@ def _pieces(path: str) -> _Pieces:
 
 def word_encoder(path: str) -> Callable[[str | None], bytes]:
     """For lower-casing vocabularies that drop white space."""
+    forget(_pieces)
     memo = _pieces(path)
 
     def encode(text: str | None) -> bytes:
@@ -89,6 +91,7 @@ def word_encoder(path: str) -> Callable[[str | None], bytes]:
 
 def byte_encoder(path: str) -> Callable[[str | None], bytes]:
     """For byte-level vocabularies, where one space belongs to the word that follows."""
+    forget(_pieces)
     memo = _pieces(path)
 
     def encode(text: str | None) -> bytes:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import Memo, materialize, slices, words_of
+from treematch.llm.common import Memo, forget, materialize, remembered, slices, words_of
 
 SYMBOLS = "#*$%&|<>"
 WINDOW = 8
@@ -94,6 +94,7 @@ def script_of(text: str) -> str:
 _COUNTS = "doc_id long, lang string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_tokens long, chars_per_token double, fallback_share double, entropy_share double"
 
 
+@remembered
 @lru_cache(maxsize=2)
 def _tokens(model_path: str) -> tuple[Memo, np.ndarray]:
     """Token ids per word, and which ids are bytes; one per worker process, so that its tasks share what is remembered."""
@@ -107,6 +108,7 @@ def _tokens(model_path: str) -> tuple[Memo, np.ndarray]:
 
 def _measure(model_path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget(_tokens)
         memo, is_byte = _tokens(model_path)
         for batch in slices(batches):
             out: list[list] = [[] for _ in range(11)]
