@@ -32,3 +32,16 @@ def test_fragments_too_large_for_a_task(spark):
     assert "MapInArrow" in out._jdf.queryExecution().executedPlan().toString() and same(out, enumerate_pattern(hub, p, "joins"))
     pages, p = stored("pages", spark, SF), W.NINE["t1"][1]
     assert same(early.early_emit(pages, p, "joins", large=20), enumerate_pattern(pages, p))
+
+
+def test_one_parent_of_all_fragments(spark, monkeypatch):
+    """Orders have one parent: each goes through a matcher by itself, with the elements above it."""
+    monkeypatch.setattr(early, "SHARE", 500)
+    hub, dealt = stored("hub", spark, SF), []
+    whole = type(hub).mapInArrow
+    monkeypatch.setattr(type(hub), "mapInArrow", lambda self, *a, **k: (dealt.append(self), whole(self, *a, **k))[1])
+    for name in ("h_orders", "h_path"):
+        out = early.early_emit(hub, W.HUB[name])
+        assert same(out, enumerate_pattern(hub, W.HUB[name], "joins"))
+        df = dealt.pop()
+        assert df.groupBy(*df.columns[:2]).count().agg({"count": "max"}).first()[0] < 20, name
