@@ -45,3 +45,18 @@ def test_one_parent_of_all_fragments(spark, monkeypatch):
         assert same(out, enumerate_pattern(hub, W.HUB[name], "joins"))
         df = dealt.pop()
         assert df.groupBy(*df.columns[:2]).count().agg({"count": "max"}).first()[0] < 20, name
+
+
+def test_nodes_above_need_no_join(spark, monkeypatch):
+    """In documents with positions, nodes that may stand above fragments aren't joined, and come once, also those within fragments."""
+    dealt = []
+    whole = type(spark.range(1)).mapInArrow
+    monkeypatch.setattr(type(spark.range(1)), "mapInArrow", lambda self, *a, **k: (dealt.append(self), whole(self, *a, **k))[1])
+    orders, p = stored("orders", spark, SF), W.NINE["b1"][1]
+    assert same(early.early_emit(orders, p, "joins"), enumerate_pattern(orders, p))
+    plan = dealt.pop()._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join ") == 1 and "Generate" not in plan
+    pages = stored("pages", spark, SF)
+    for name in ("x_repeated_label", "x_bold", "x_nested", "x_wildcard"):
+        assert same(early.early_emit(pages, W.MORE[name][1], "joins"), enumerate_pattern(pages, W.MORE[name][1])), name
+        assert dealt.pop().groupBy("doc_id", "node_id").count().where("count > 1").isEmpty()
