@@ -26,6 +26,8 @@ _LATIN = "À-ÖØ-öø-ÿ"
 _LOWER_LATIN = "ß-öø-ÿ"
 
 _SIMPLE = re.compile(rf"[\x00-\x7f{_LATIN}]*")
+# White space to Python, but not to the splitting rules; such a text is cut piece by piece.
+_SEPARATORS = re.compile(r"[\x1c-\x1f]").search
 _UNITS = re.compile(rf" ?[^{_SPACE}]+|[{_SPACE}]+(?![^{_SPACE}])|[{_SPACE}]+")
 _BYTE_PIECES = re.compile(rf"{_SHORT}| ?[A-Za-z{_LATIN}]+| ?[0-9]+| ?[^\t-\r A-Za-z0-9{_LATIN}]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
 _WORD_PIECES = re.compile(rf"{_SHORT}|[a-z{_LOWER_LATIN}]+|[0-9]|[^\t-\r a-z0-9{_LOWER_LATIN}]+")
@@ -63,6 +65,9 @@ class _Pieces:
         self.whole = lambda text: np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         self.pieces = Memo(of_piece, 200_000).__getitem__
         self.units = Memo(self.whole, 20_000).__getitem__
+        # A run without white space is remembered as a whole, as no piece crosses white space.
+        pieces, cut = self.pieces, _WORD_PIECES.findall
+        self.runs = Memo(lambda run: b"".join(map(pieces, cut(run))), 300_000).__getitem__
 
 
 @remembered
@@ -83,7 +88,9 @@ def word_encoder(path: str) -> Callable[[str | None], bytes]:
         if memo.special(text):
             return memo.whole(text)
         if _SIMPLE.fullmatch(text):
-            return b"".join(map(memo.pieces, _WORD_PIECES.findall(text.lower())))
+            if _SEPARATORS(text):
+                return b"".join(map(memo.pieces, _WORD_PIECES.findall(text.lower())))
+            return b"".join(map(memo.runs, text.lower().split()))
         return b"".join(map(memo.units, text.split(" ")))
 
     return encode
