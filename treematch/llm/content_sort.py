@@ -36,12 +36,13 @@ def _hot(docs: DataFrame) -> DataFrame:
     return counts.where(F.col("__tm_n") > share).select("__tm_hash", F.ceil(F.col("__tm_n") / share).cast("long").alias("__tm_salts"))
 
 
-def _runs(docs: DataFrame, carry: list[str]) -> DataFrame:
-    """Rows with the place, largest id and size of their run; heads of hot texts carry the text, ``__tm_hot`` (null for others)."""
+def _runs(docs: DataFrame, carry: list[str], hot: DataFrame, which: Column | None = None) -> DataFrame:
+    """Rows with the place, largest id and size of their run; heads of hot texts carry the text, ``__tm_hot`` (null for others). ``which``: the rows meant."""
     norm = ascii_lower(F.col("text"))
     keyed = docs.select(*carry, F.col("doc_id").alias("__tm_id"), norm.alias("__tm_norm"), F.monotonically_increasing_id().alias("__tm_row"))
     keyed = keyed.withColumns({"__tm_start": F.substring("__tm_norm", 1, PREFIX), "__tm_hash": F.xxhash64("__tm_norm")})
-    spread = keyed.join(F.broadcast(_hot(docs)), "__tm_hash", "left")
+    spread = keyed.join(F.broadcast(hot), "__tm_hash", "left")
+    spread = spread if which is None else spread.where(which)
     spread = spread.withColumn("__tm_salt", F.coalesce(F.pmod(F.xxhash64("__tm_row"), F.col("__tm_salts")), F.lit(0)).cast("int"))
     # The range key is part of the window's keys, so the window adds no exchange of its own and compares the whole texts of neighbours.
     cut = ["__tm_start", "__tm_hash", "__tm_salt"]
@@ -72,7 +73,7 @@ def _whole(heads: DataFrame) -> DataFrame:
 
 def mark_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 for every row of ``docs``."""
-    runs = _runs(docs, ["doc_id"]).withColumns({
+    runs = _runs(docs, ["doc_id"], _hot(docs)).withColumns({
         "__tm_sha": F.sha2(F.col("__tm_norm").cast("binary"), 256),
         "__tm_split": F.col("__tm_hot").isNotNull(),
         "__tm_hot": F.when(F.col("__tm_rn") == 1, F.col("__tm_hot")),
@@ -91,7 +92,8 @@ def mark_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def drop_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that stay, all columns kept. Texts are shuffled once; the heads of runs are written, and those of hot texts meet."""
-    heads = materialize(_runs(docs, docs.columns).where("__tm_rn = 1").drop("__tm_norm"), "content-heads")
-    hot = _whole(heads.where("__tm_hot is not null")).where("__tm_grn = 1")
-    return heads.where("__tm_hot is null").select(*docs.columns).unionByName(hot.select(*docs.columns))
+    """The rows of ``docs`` that stay, all columns kept. Texts are shuffled once and not written here; the heads of hot runs meet in a second sort."""
+    hot = _hot(docs)
+    heads = lambda which: _runs(docs, docs.columns, hot, which).where("__tm_rn = 1")
+    once = heads(F.col("__tm_salts").isNull()).select(*docs.columns)
+    return once.unionByName(_whole(heads(F.col("__tm_salts").isNotNull())).where("__tm_grn = 1").select(*docs.columns))
